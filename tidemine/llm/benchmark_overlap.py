@@ -47,7 +47,7 @@ def _places_in(places: Column, width: int, hashes: list[int]) -> Column:
 
 
 def _with_words(places: Column, width: int) -> Column:
-    return F.transform(places, lambda i: F.struct(i.alias("i"), F.slice("w", i, width).alias("words")))
+    return F.transform(places, lambda i: F.struct(i.alias("i"), F.lit(width).alias("width"), F.slice("w", i, width).alias("words")))
 
 
 def windows(items: DataFrame, item_col: str, text_col: str, window: int = WINDOW) -> DataFrame:
