@@ -1,11 +1,315 @@
-"""The registered queries and their SQL."""
+"""The registered queries, each with the SQL that gives the same rows where SQL can."""
 
 from __future__ import annotations
 
+from collections.abc import Callable
+from fractions import Fraction
 
-def queries():
-    return {}
+from pyspark.sql import DataFrame, SparkSession
 
+from tidemine import operator_queries, queries_sql
 
-def oracle_sql():
-    return {}
+Query = Callable[[SparkSession, str], DataFrame]
+
+#: Thresholds and largest sizes of the mining queries; the sizes go beyond every large set at these thresholds.
+MINED = {"w1": (0.01, 4), "w2": (0.01, 4), "w3": (0.05, 3), "w4": (0.008, 6), "w5": (0.05, 4), "w6": (0.02, 5), "w7": (0.02, 6), "w8": (0.05, 3)}
+
+
+def _baskets(w: str) -> Query:
+    from tidemine.sources.workloads import WORKLOADS
+
+    return lambda spark, d: WORKLOADS[w](spark, d)
+
+
+def _stored(w: str, spark: SparkSession, d: str) -> DataFrame:
+    from tidemine.functions.storage import stored
+
+    return stored(_baskets(w)(spark, d))
+
+
+def _answer(df: DataFrame) -> DataFrame:
+    from pyspark.sql import functions as F
+
+    return df.select("itemset", F.col("size").cast("int").alias("size"), F.col("support_count").cast("bigint").alias("support_count"), "support")
+
+
+def _mine(w: str, mode: str, **options) -> Query:
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        from tidemine.plans.miner import mine
+
+        return _answer(mine(_baskets(w)(spark, d), MINED[w][0], mode, **options).frequent)
+
+    return query
+
+
+def _baseline(w: str, name: str, **options) -> Query:
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        from tidemine.baselines import miners
+
+        return _answer(getattr(miners, name)(_stored(w, spark, d), MINED[w][0], **options).frequent)
+
+    return query
+
+
+def _printed(w: str) -> Query:
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        from pyspark.sql import functions as F
+
+        return _baskets(w)(spark, d).select("tx_index", "tx_id", F.array_join("items", "|").alias("itemset"))
+
+    return query
+
+
+def worked_example(spark: SparkSession, d: str) -> DataFrame:
+    """The three-transaction example after each transaction."""
+    from tidemine.functions.schedule import steps
+    from tidemine.operators.firstpass import trace
+
+    rows = spark.createDataFrame([(1, ["a", "b"]), (2, ["a", "b", "c"]), (3, ["b", "c"])], "tx_index bigint, items array<string>")
+    return trace(rows, steps([(1, 0.3), (2, 0.9), (3, 0.5)]), snapshot_every=1).select("at_tx", "itemset", "missed_max", "entered_at", "seen")
+
+
+def ceiling_steps(spark: SparkSession, d: str) -> DataFrame:
+    from tidemine.functions.schedule import ceiling_df, steps
+
+    return ceiling_df(steps([(1, Fraction(3, 400)), (5000, Fraction(1, 80)), (10000, Fraction(1, 100))]).to_df(spark), 50000)
+
+
+def _guarantee(schedule: Callable[[], object], largest: int, at: list[int]) -> Query:
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        from tidemine.operators.measures import guarantee_trajectory
+
+        return spark.createDataFrame(guarantee_trajectory(schedule(), at, largest), "n bigint, ceiling_average double, guaranteed double")
+
+    return query
+
+
+def _constant():
+    from tidemine.functions.schedule import constant
+
+    return constant(Fraction(1, 100))
+
+
+def _changing():
+    from tidemine.functions.schedule import steps
+
+    return steps([(1, Fraction(27, 4000)), (5000, Fraction(1, 80)), (10000, Fraction(9, 1000)), (35001, Fraction(1, 100))])
+
+
+GUARANTEE_AT = [1, 100, 4999, 5000, 9999, 10000, 20000, 34997, 35000, 50000]
+
+
+def slack_schedule(spark: SparkSession, d: str) -> DataFrame:
+    from tidemine.functions.schedule import slack_controller, steps
+
+    user = steps([(1, Fraction(3, 400)), (5000, Fraction(1, 80)), (10000, Fraction(1, 100))])
+    return spark.createDataFrame([(r.from_tx, r.user_ppb, r.supplied_ppb) for r in slack_controller(user, 60000)], "from_tx bigint, user_ppb bigint, supplied_ppb bigint")
+
+
+def crossings(spark: SparkSession, d: str) -> DataFrame:
+    """Where the guarantee first meets the user's threshold, with and without the size term."""
+    from tidemine.functions.schedule import crossing_index
+
+    rows = [("first leg", crossing_index(0, 0, 6_750_000, 7_500_000, 11)), ("second leg, no size term", crossing_index(9999 * 12_500_000, 9999, 9_000_000, 10_000_000)), ("second leg", crossing_index(9999 * 12_500_000, 9999, 9_000_000, 10_000_000, 11))]
+    return spark.createDataFrame(rows, "leg string, n bigint")
+
+
+def attached_thresholds(spark: SparkSession, d: str) -> DataFrame:
+    """How many orders each threshold of a schedule was in force for."""
+    from pyspark.sql import functions as F
+
+    from tidemine.functions.schedule import attach, steps
+
+    own = attach(_baskets("w1")(spark, d), steps([(1, Fraction(3, 400)), (500, Fraction(1, 80)), (1000, Fraction(1, 100))]).to_df(spark))
+    return own.groupBy("sigma_ppb").agg(F.count("*").alias("n"), F.min("tx_index").alias("first_tx"), F.max("tx_index").alias("last_tx"))
+
+
+def _lattice(w: str, size: int, sigma: float) -> Query:
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        from tidemine.functions.schedule import constant
+        from tidemine.operators.firstpass import trace
+
+        rows = trace(_baskets(w)(spark, d), constant(sigma), prune="never", max_size=size)
+        return rows.where(f"size = {size}").select("itemset", "seen", "entered_at", "missed_max")
+
+    return query
+
+
+def _audit(w: str) -> Query:
+    """The large sets with their true counts, and whether the first pass's interval holds it."""
+
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        from pyspark.sql import functions as F
+
+        from tidemine.plans.miner import mine
+
+        run = mine(_baskets(w)(spark, d), MINED[w][0], "block")
+        both = run.frequent.join(run.lattice.select("itemset", "seen", "missed_max"), "itemset", "left")
+        inside = (F.col("support_count") >= F.col("seen")) & (F.col("support_count") <= F.col("seen") + F.col("missed_max"))
+        return both.select("itemset", F.col("support_count").alias("n_true"), F.coalesce(inside, F.lit(False)).alias("inside"))
+
+    return query
+
+
+def _rules(w: str, confidence: float) -> Query:
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        from tidemine.operators.rules import from_frequent
+        from tidemine.plans.miner import mine
+
+        return from_frequent(mine(_baskets(w)(spark, d), MINED[w][0]).frequent, confidence)
+
+    return query
+
+
+def rules_topk(spark: SparkSession, d: str) -> DataFrame:
+    """The three strongest rules of each antecedent."""
+    from pyspark.sql import Window
+    from pyspark.sql import functions as F
+
+    best = Window.partitionBy("antecedent").orderBy(F.desc("confidence"), "consequent")
+    return _rules("w6", 0.0)(spark, d).withColumn("place", F.row_number().over(best)).where("place <= 3").select("antecedent", "consequent", "confidence", "place")
+
+
+def rules_by_consequent(spark: SparkSession, d: str) -> DataFrame:
+    from pyspark.sql import functions as F
+
+    return _rules("w2", 0.2)(spark, d).groupBy("consequent").agg(F.count("*").alias("n_rules"), F.max("confidence").alias("best"))
+
+
+def rules_online(spark: SparkSession, d: str) -> DataFrame:
+    """Rules with bounds after half of the sequence, without sets that entered recently."""
+    from tidemine.functions.schedule import constant
+    from tidemine.operators.firstpass import trace
+    from tidemine.operators.rules import from_lattice
+
+    baskets = _stored("w6", spark, d)
+    half = baskets.count() // 2
+    return from_lattice(trace(baskets, constant(0.02), at=(half,)).where(f"at_tx = {half}"), 0.02, 0.2, 0.15)
+
+
+def large_by_size(spark: SparkSession, d: str) -> DataFrame:
+    from tidemine.operators.measures import large_by_size as measure
+
+    return measure(_mine("w5", "block")(spark, d))
+
+
+def alloc_levelwise(spark: SparkSession, d: str) -> DataFrame:
+    """Candidates of each level of the level-wise baseline."""
+    from tidemine.baselines.miners import levelwise
+
+    m = levelwise(_stored("w5", spark, d), 0.05)
+    return spark.createDataFrame([(k, c) for k, c in enumerate(m.by_level, 1)], "level int, candidates bigint")
+
+
+def alloc_by_threshold(spark: SparkSession, d: str) -> DataFrame:
+    """Large items and the pairs that they make the level-wise baseline allocate, over many items."""
+    from pyspark.sql import functions as F
+
+    from tidemine.baselines.miners import least_count
+    from tidemine.operators.counting import count_items
+    from tidemine.operators.measures import candidate_pairs
+
+    baskets = _stored("w4", spark, d)
+    n, counts = baskets.count(), count_items(baskets)
+    out = None
+    for s in (0.008, 0.005, 0.001):
+        row = counts.where(F.col("n") >= least_count(s, n)).agg(F.count("*").alias("singles")).select(F.lit(s).alias("threshold"), "singles", candidate_pairs(F.col("singles")).alias("pairs"))
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+def comparison(spark: SparkSession, d: str) -> DataFrame:
+    """Scans and itemsets of the three miners as the threshold falls."""
+    from tidemine.baselines.miners import interleaved, levelwise
+    from tidemine.operators.measures import memory_ratio
+    from tidemine.plans.miner import mine
+
+    rows = []
+    for w, thresholds in (("w1", (0.02, 0.01)), ("w4", (0.008, 0.005))):
+        baskets = _stored(w, spark, d)
+        for s in thresholds:
+            own, level, inter = mine(baskets, s, "block"), levelwise(baskets, s), interleaved(baskets, s)
+            rows.append((w, s, own.scans, level.scans, inter.scans, own.itemsets_peak, level.itemsets_allocated, inter.itemsets_allocated, memory_ratio(level.itemsets_allocated, own.itemsets_peak)))
+    return spark.createDataFrame(rows, "workload string, threshold double, scans_two_pass double, scans_levelwise double, scans_interleaved double, peak_two_pass bigint, alloc_levelwise bigint, alloc_interleaved bigint, memory_ratio double")
+
+
+def _snapshots(spark: SparkSession, d: str, w: str = "w3") -> tuple[DataFrame, DataFrame]:
+    """Lattices at 20 %, 40 % and the end, and the large sets."""
+    from tidemine.functions.schedule import constant
+    from tidemine.functions.storage import stored
+    from tidemine.operators.firstpass import trace
+    from tidemine.plans.miner import mine
+
+    baskets = _stored(w, spark, d)
+    n = baskets.count()
+    return stored(trace(baskets, constant(MINED[w][0]), at=(n // 5, 2 * n // 5), prune_every=500)), mine(baskets, MINED[w][0]).frequent
+
+
+def _measure(name: str) -> Query:
+    def query(spark: SparkSession, d: str) -> DataFrame:
+        from tidemine.operators import measures
+        from tidemine.operators.lattice import likely_large
+
+        snapshots, frequent = _snapshots(spark, d)
+        if name == "interval_width":
+            return measures.width(likely_large(snapshots), ["at_tx"])
+        if name == "width_below":
+            return measures.width_below(likely_large(snapshots), 0.001, ["at_tx"])
+        if name == "churn":
+            return measures.churn(snapshots)
+        return getattr(measures, name)(snapshots, frequent)
+
+    return query
+
+
+def sampling_w1(spark: SparkSession, d: str) -> DataFrame:
+    from tidemine.baselines.miners import sampling
+
+    return _answer(sampling(_stored("w1", spark, d), 0.01, 0.3).frequent)
+
+
+def bruteforce_w6(spark: SparkSession, d: str) -> DataFrame:
+    from tidemine.baselines.miners import bruteforce
+
+    return bruteforce(_baskets("w6")(spark, d))
+
+
+def rescan_w6(spark: SparkSession, d: str) -> DataFrame:
+    """How many large sets a user finds who tries three thresholds."""
+    from tidemine.baselines.miners import rescan
+
+    thresholds = [0.3, 0.1, 0.02]
+    rows = [(s, m.frequent.count()) for s, m in zip(thresholds, rescan(_stored("w6", spark, d), thresholds), strict=True)]
+    return spark.createDataFrame(rows, "threshold double, n_large bigint")
+
+
+def queries() -> dict[str, Query]:
+    out: dict[str, Query] = {}
+    for w in MINED:
+        out[f"baskets_{w}"] = _printed(w)
+        out[f"levelwise_{w}"] = _baseline(w, "levelwise")
+        out[f"mine_{w}"] = _mine(w, "block")
+    for w in ("w1", "w2", "w6", "w7"):
+        out[f"mine_exact_{w}"] = _mine(w, "exact")
+        out[f"mine_segment_{w}"] = _mine(w, "segment", segments=4)
+    for w in ("w1", "w6"):
+        out[f"interleaved_{w}"] = _baseline(w, "interleaved")
+        out[f"builtin_tree_{w}"] = _baseline(w, "builtin_tree")
+        out[f"lattice_pairs_noprune_{w}"] = _lattice(w, 2, 0.02)
+        out[f"lattice_singletons_{w}"] = _lattice(w, 1, 0.02)
+    out["lattice_triples_noprune_w6"] = _lattice("w6", 3, 0.02)
+    for w in ("w1", "w2", "w5", "w6", "w7"):
+        out[f"interval_audit_{w}"] = _audit(w)
+    for w, c in (("w1", 0.1), ("w2", 0.2), ("w6", 0.2)):
+        out[f"rules_exact_{w}"] = _rules(w, c)
+    for name in ("recall_by_prefix", "recall_filtered", "interval_width", "width_below", "churn", "eventually_small"):
+        out[name] = _measure(name)
+    out["guarantee_constant"] = _guarantee(_constant, 10, GUARANTEE_AT)
+    out["guarantee_changing"] = _guarantee(_changing, 10, GUARANTEE_AT)
+    for f in (worked_example, ceiling_steps, slack_schedule, crossings, attached_thresholds, rules_topk, rules_by_consequent, rules_online, large_by_size, alloc_levelwise, alloc_by_threshold, comparison, sampling_w1, bruteforce_w6, rescan_w6):
+        out[f.__name__] = f
+    return out | operator_queries.queries()
+
+
+def oracle_sql() -> dict[str, str]:
+    return queries_sql.oracle_sql(MINED) | operator_queries.oracle_sql()
