@@ -26,6 +26,8 @@ from tidemine.llm.common import chunked
 EXAMPLES = 10_000
 NEIGHBOURS = 15
 BLOCK = 64
+#: Blocks that are evaluated before the others are held against their k-th cosine.
+FIRST_BLOCKS = 8
 #: Lengths of the word beginnings that are terms too.
 BEGINNINGS = (4, 5, 6)
 #: Share of a term's examples that must be labelled 1.
@@ -92,10 +94,10 @@ class NeighbourModel:
     idf: np.ndarray
     ids: np.ndarray
     labels: np.ndarray
-    #: By term: example numbers, weights; by term and block: first posting and largest weight.
+    #: By term: example numbers and weights, the largest weight in each block, and the examples' blocks.
     lists: list[tuple[np.ndarray, np.ndarray]] = field(default_factory=list)
     tops: list[np.ndarray] = field(default_factory=list)
-    begins: list[np.ndarray] = field(default_factory=list)
+    of_block: list[np.ndarray] = field(default_factory=list)
     prior: float = 0.0
     blank_rate: float = 0.0
     slope: float = 1.0
@@ -124,7 +126,7 @@ class NeighbourModel:
         for examples, weights in by:
             e, w = np.array(examples, np.int64), np.array(weights)
             self.lists.append((e, w))
-            self.begins.append(np.searchsorted(e, np.arange(blocks + 1) * BLOCK))
+            self.of_block.append(e // BLOCK)
             top = np.zeros(blocks)
             np.maximum.at(top, e // BLOCK, w)
             self.tops.append(top)
@@ -133,32 +135,36 @@ class NeighbourModel:
         """The k examples with the largest cosine above 0, and the cosines; of equal ones the first."""
         if not query or not len(self.labels):
             return np.zeros(0, np.int64), np.zeros(0)
-        bound = np.sum([q * self.tops[t] for t, q in query.items()], 0)
-        order = np.argsort(-bound, kind="stable")
-        order = order[bound[order] > 0]
-        best, cosines, least, step, at = np.zeros(0, np.int64), np.zeros(0), 0.0, 4, 0
-        while at < len(order):
-            if len(best) >= k and bound[order[at]] < least - 1e-12:
-                break
-            here = order[at : at + step]
-            cos = np.zeros((len(here), BLOCK))
-            for t, q in query.items():
-                (e, w), begin = self.lists[t], self.begins[t]
-                for row, b in enumerate(here.tolist()):
-                    lo, hi = begin[b], begin[b + 1]
-                    if hi > lo:
-                        cos[row, e[lo:hi] - b * BLOCK] += q * w[lo:hi]
-            rows, cols = np.nonzero(cos)
-            e = here[rows] * BLOCK + cols
-            use = e != without
-            best, cosines = np.concatenate([best, e[use]]), np.concatenate([cosines, cos[rows, cols][use]])
+        bound = np.zeros(len(self.tops[0]))
+        for t, q in query.items():
+            bound += q * self.tops[t]
+        first = np.argsort(-bound, kind="stable")[:FIRST_BLOCKS]
+        chosen = np.zeros(len(bound), bool)
+        chosen[first] = bound[first] > 0
+        best, cosines = self._evaluated(query, chosen, k, without)
+        least = cosines[-1] if len(best) >= k else 0.0
+        # Only blocks whose bound reaches the k-th cosine so far can change the result.
+        open_ = (bound > 0) & (bound >= least - 1e-9) & ~chosen
+        if open_.any():
+            more, values = self._evaluated(query, open_, k, without)
+            best, cosines = np.concatenate([best, more]), np.concatenate([cosines, values])
             top = np.lexsort((best, -np.round(cosines, 12)))[:k]
             best, cosines = best[top], cosines[top]
-            least = cosines[-1] if len(best) >= k else 0.0
-            at += step
-            step *= 2
         return best, cosines
 
+    def _evaluated(self, query: dict[int, float], blocks: np.ndarray, k: int, without: int) -> tuple[np.ndarray, np.ndarray]:
+        """The k best examples of these blocks."""
+        cos = np.zeros(len(self.labels))
+        for t, q in query.items():
+            e, w = self.lists[t]
+            use = blocks[self.of_block[t]]
+            cos[e[use]] += q * w[use]
+        if without >= 0:
+            cos[without] = 0
+        best = np.flatnonzero(cos)
+        top = np.lexsort((best, -np.round(cos[best], 12)))[:k]
+        return best[top], cos[best[top]]
+
     def vote(self, query: dict[int, float], without: int = -1) -> tuple[float, np.ndarray]:
         near, cos = self.nearest(query, without=without)
         return float(((cos * self.labels[near]).sum() + DOUBT * self.prior) / (cos.sum() + DOUBT)), near
