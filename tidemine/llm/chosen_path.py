@@ -297,7 +297,8 @@ def _verified(members: DataFrame, docs: DataFrame, words: int, similarity: float
             right = pa.array(own == part["node"].to_numpy())  # a repeated id may belong to another text
             yield pa.RecordBatch.from_arrays([*(part[c].filter(right) for c in names), pa.array([s.tobytes() for s in sets], pa.binary()).filter(right)], [*names, "tokens"])
 
-    texts = docs.join(members, F.col("id").eqNullSafe(F.col("rep"))).select("key", "blk", "nb", "size", "node", "text")
+    # Members grow with the input, so they are never broadcast, however few they are here.
+    texts = docs.join(members.hint("merge"), F.col("id").eqNullSafe(F.col("rep"))).select("key", "blk", "nb", "size", "node", "text")
     rows = texts.mapInArrow(tokens, "key bigint, blk int, nb int, size bigint, node bigint, tokens binary")
     rows = _block_pairs(rows).repartition(*_GROUP).sortWithinPartitions(*_GROUP, "node")
 
