@@ -12,7 +12,7 @@ from tidemine import operator_queries, queries_sql
 Query = Callable[[SparkSession, str], DataFrame]
 
 #: Thresholds and largest sizes of the mining queries; the sizes go beyond every large set at these thresholds.
-MINED = {"w1": (0.01, 4), "w2": (0.01, 4), "w3": (0.05, 3), "w4": (0.008, 6), "w5": (0.05, 4), "w6": (0.02, 5), "w7": (0.02, 6), "w8": (0.05, 3)}
+MINED = {"w1": (0.01, 4), "w2": (0.01, 4), "w3": (0.05, 3), "w4": (0.008, 3), "w5": (0.05, 4), "w6": (0.02, 5), "w7": (0.02, 6), "w8": (0.1, 3)}
 
 
 def _baskets(w: str) -> Query:

@@ -79,4 +79,4 @@ def w8(spark: SparkSession, d: str) -> DataFrame:
 
 WORKLOADS: dict[str, Callable[[SparkSession, str], DataFrame]] = {"w1": w1, "w2": w2, "w3": w3, "w4": w4, "w5": w5, "w6": w6, "w7": w7, "w8": w8}
 #: Thresholds at which the large sets at sf0.01 are known.
-THRESHOLDS = {"w1": 0.01, "w2": 0.01, "w3": 0.05, "w4": 0.008, "w5": 0.05, "w6": 0.02, "w7": 0.02, "w8": 0.05}
+THRESHOLDS = {"w1": 0.01, "w2": 0.01, "w3": 0.05, "w4": 0.008, "w5": 0.05, "w6": 0.02, "w7": 0.02, "w8": 0.1}
