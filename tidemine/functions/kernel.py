@@ -175,6 +175,7 @@ class BlockState:
         self.sets: dict[Itemset, list[int]] = {}
         self.past = past or CeilingSum()
         self.i = 0
+        self.longest = 0  # block so far
         self.peak = self.allocated = 0
 
     def step(self, transactions: Sequence[Sequence[str]]) -> None:
@@ -188,6 +189,7 @@ class BlockState:
         """One block of n transactions; ``count`` gives the occurrences in it of the sets asked for, ``items`` are those that occur."""
         first = self.i + 1
         self.i += n
+        self.longest = max(self.longest, n)
         ppb = self.schedule.at(self.offset + self.i)
         enough = ppb * self.i
         before = {v: s[0] for v, s in self.sets.items()}
@@ -204,7 +206,7 @@ class BlockState:
             wanted = [v for v, _, _ in joined(fit) if v not in self.sets and all(w in fit for w in maximal_subsets(v))]
             for v, c in count(wanted).items():
                 if c:
-                    bound = floor + (0 if self.cascade else size * n)
+                    bound = floor + (0 if self.cascade else size * self.longest)
                     missed = min([bound, *(self.sets[w][2] + before.get(w, 0) for w in maximal_subsets(v))])
                     if self.prune and (missed + c) * PPB < enough:
                         continue

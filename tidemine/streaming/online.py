@@ -83,7 +83,7 @@ def process_batch(baskets: DataFrame, batch_id: int, control_dir: str, state_dir
         for value, count in json.loads(last["runs"]) if last else []:
             past.push(value, count)
         state = BlockState(Schedule(tuple((b, p) for b, p in runs)), cascade, max_size, past=past)
-        state.i = start
+        state.i = state.longest = start  # no block was longer than all that came
         if last:
             held = spark.read.schema(STATE_SCHEMA).parquet(_batch_dir(state_dir, "lattice")).where(F.col("batch_id") == last["batch_id"])
             state.sets = {tuple(r["items"]): [r["seen"], r["entered_at"], r["missed_max"]] for r in held.toLocalIterator()}
