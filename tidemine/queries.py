@@ -225,7 +225,7 @@ def comparison(spark: SparkSession, d: str) -> DataFrame:
     from tidemine.plans.miner import mine
 
     rows = []
-    for w, thresholds in (("w1", (0.02, 0.01)), ("w4", (0.008, 0.005))):
+    for w, thresholds in (("w1", (0.02, 0.01)), ("w4", (0.008, 0.0065))):
         baskets = _stored(w, spark, d)
         for s in thresholds:
             own, level, inter = mine(baskets, s, "block"), levelwise(baskets, s), interleaved(baskets, s)
