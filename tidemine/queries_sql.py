@@ -7,10 +7,8 @@ PERIOD = "((year(o_orderdate) - 1995) // 2)"
 WORDS = "list_filter(string_split_regex(lower({}), '[^a-z]+'), lambda x: length(x) >= 4)"
 
 
-def _first_words(text: str) -> str:
-    """The first 12 distinct longer words; list_distinct keeps no order, so places are compared."""
-    w = WORDS.format(text)
-    return f"list_slice(list_filter({w}, lambda x, i: list_position({w}, x) = i), 1, 12)"
+#: The first 12 distinct of the words w; list_distinct keeps no order, so places are compared.
+FIRST_WORDS = "list_slice(list_filter(w, lambda x, i: list_position(w, x) = i), 1, 12)"
 
 
 #: For each workload: transaction id, item, two order columns, and where from.
@@ -21,8 +19,8 @@ TALL = {
     "w4": f"SELECT o_custkey || '-' || {PERIOD} tx_id, CAST(l_partkey AS VARCHAR) item, {PERIOD} o0, o_custkey o1 FROM {ORDER_LINES}",
     "w5": "SELECT l_orderkey || '-' || l_linenumber tx_id, unnest(['rf=' || l_returnflag, 'ls=' || l_linestatus, 'disc=' || CAST(round(l_discount * 100) AS INT), 'tax=' || CAST(round(l_tax * 100) AS INT), 'yr=' || year(l_shipdate), 'ty=' || p_type]) item, l_shipdate o0, l_orderkey o1, l_linenumber o2 FROM lineitem JOIN part ON l_partkey = p_partkey",
     "w6": "SELECT user_id || '-' || CAST(CAST(ts AS DATE) AS VARCHAR) tx_id, event_type item, CAST(ts AS DATE) o0, user_id o1 FROM events",
-    "w7": f"SELECT CAST(doc_id AS VARCHAR) tx_id, unnest({_first_words('text')}) item, doc_id o0, doc_id o1 FROM documents",
-    "w8": f"SELECT CAST(conv_id AS VARCHAR) tx_id, unnest({_first_words('text')}) item, conv_id o0, conv_id o1 FROM (SELECT conv_id, string_agg(text, ' ' ORDER BY turn) text FROM conversations GROUP BY conv_id)",
+    "w7": f"SELECT CAST(doc_id AS VARCHAR) tx_id, unnest({FIRST_WORDS}) item, doc_id o0, doc_id o1 FROM (SELECT doc_id, {WORDS.format('text')} w FROM documents)",
+    "w8": f"SELECT CAST(conv_id AS VARCHAR) tx_id, unnest({FIRST_WORDS}) item, conv_id o0, conv_id o1 FROM (SELECT conv_id, {WORDS.format("string_agg(text, ' ' ORDER BY turn)")} w FROM conversations GROUP BY conv_id)",
 }
 
 
