@@ -37,7 +37,7 @@ BINS = 128
 #: Standard deviations by which a sketch may fall short.
 SLACK = 4.0
 
-_WORD_MEMO = 800_000
+_WORD_MEMO = 250_000
 
 
 class _WordHashes(dict):
@@ -131,6 +131,7 @@ def _signatures(docs: DataFrame, words: int, similarity: float, runs: int) -> Da
                 [part.column(0), pa.array(node, pa.int64(), mask=n == 0), pa.array(n, pa.int64()), pa.array([sketch[i * BINS : (i + 1) * BINS].tobytes() for i in range(len(texts))], pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pairs)],
                 ["id", "node", "n", "sketch", "paths"],
             )
+        _words.clear()  # workers live on after a task
 
     return docs.mapInArrow(kernel, "id bigint, node bigint, n bigint, sketch binary, paths array<struct<p1: bigint, p2: bigint>>")
 
@@ -296,6 +297,7 @@ def _verified(members: DataFrame, docs: DataFrame, words: int, similarity: float
             own = np.array([xxhash.xxh3_64_intdigest(s.tobytes()) for s in sets], np.uint64).view(np.int64)
             right = pa.array(own == part["node"].to_numpy())  # a repeated id may belong to another text
             yield pa.RecordBatch.from_arrays([*(part[c].filter(right) for c in names), pa.array([s.tobytes() for s in sets], pa.binary()).filter(right)], [*names, "tokens"])
+        _words.clear()
 
     # Members grow with the input, so they are never broadcast, however few they are here.
     texts = docs.join(members.hint("merge"), F.col("id").eqNullSafe(F.col("rep"))).select("key", "blk", "nb", "size", "node", "text")

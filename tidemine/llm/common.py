@@ -58,3 +58,4 @@ def chunked(batches: Iterable[pa.RecordBatch], text: str, most: int = CHUNK_CHAR
         if begin < batch.num_rows:
             part = batch.slice(begin)
             yield part, part.column(part.schema.get_field_index(text)).to_pylist()
+    pa.default_memory_pool().release_unused()  # workers live on after a task

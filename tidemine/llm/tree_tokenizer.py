@@ -22,7 +22,7 @@ from tidemine.llm.common import chunked
 
 LEAF_CHARS = 2_048
 #: Stretches in each of the two generations of the memory.
-MEMO_ENTRIES = 250_000
+MEMO_ENTRIES = 150_000
 #: Tokens on either edge of a window that must agree.
 AGREEING = 2
 
@@ -120,6 +120,10 @@ class TreeTokenizer:
         for s, i in zip(short + long, ids, strict=True):
             self.young[s] = " ".join([numbers[x] for x in i]), " ".join([tokens[x] for x in i])
 
+    def forget(self) -> None:
+        """Empties the memory: workers live on after a task."""
+        self.young, self.old = {}, {}
+
     def _recall(self, needed: set[str]) -> None:
         """Makes ``young`` hold all of these; what two generations did not use is forgotten."""
         if len(self.young) > MEMO_ENTRIES:
@@ -148,7 +152,7 @@ class TreeTokenizer:
 
 @lru_cache(maxsize=2)
 def tokenizer_at(path: str, leaf_chars: int = LEAF_CHARS) -> TreeTokenizer:
-    """One tokenizer, with its memory, for each Python process."""
+    """One tokenizer for each Python process."""
     return TreeTokenizer(path, leaf_chars)
 
 
@@ -165,6 +169,8 @@ def encode_documents(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id
         for part, texts in chunked(batches, "text"):
             n, ids, decoded = zip(*tokenizer.encode_texts(texts), strict=True)
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())], [id_col, "n_tokens", "ids", "decoded"])
+            del n, ids, decoded
+        tokenizer.forget()
 
     from pyspark.sql import types as T
 
