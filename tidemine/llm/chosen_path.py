@@ -23,7 +23,7 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tidemine.llm.common import chunked, stored
+from tidemine.llm.common import chunked, release, stored
 
 WORDS = 5
 SIMILARITY = 0.8
@@ -132,6 +132,7 @@ def _signatures(docs: DataFrame, words: int, similarity: float, runs: int) -> Da
                 ["id", "node", "n", "sketch", "paths"],
             )
         _words.clear()  # workers live on after a task
+        release()
 
     return docs.mapInArrow(kernel, "id bigint, node bigint, n bigint, sketch binary, paths array<struct<p1: bigint, p2: bigint>>")
 
@@ -298,6 +299,7 @@ def _verified(members: DataFrame, docs: DataFrame, words: int, similarity: float
             right = pa.array(own == part["node"].to_numpy())  # a repeated id may belong to another text
             yield pa.RecordBatch.from_arrays([*(part[c].filter(right) for c in names), pa.array([s.tobytes() for s in sets], pa.binary()).filter(right)], [*names, "tokens"])
         _words.clear()
+        release()
 
     # Members grow with the input, so they are never broadcast, however few they are here.
     texts = docs.join(members.hint("merge"), F.col("id").eqNullSafe(F.col("rep"))).select("key", "blk", "nb", "size", "node", "text")

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Iterable, Iterator
@@ -58,4 +60,11 @@ def chunked(batches: Iterable[pa.RecordBatch], text: str, most: int = CHUNK_CHAR
         if begin < batch.num_rows:
             part = batch.slice(begin)
             yield part, part.column(part.schema.get_field_index(text)).to_pylist()
-    pa.default_memory_pool().release_unused()  # workers live on after a task
+    release()
+
+
+def release() -> None:
+    """Gives freed memory back to the system: workers live on after a task."""
+    pa.default_memory_pool().release_unused()
+    with contextlib.suppress(AttributeError, OSError):  # only glibc has it
+        ctypes.CDLL(None).malloc_trim(0)

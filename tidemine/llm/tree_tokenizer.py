@@ -18,11 +18,11 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tidemine.llm.common import chunked
+from tidemine.llm.common import chunked, release
 
 LEAF_CHARS = 2_048
 #: Stretches in each of the two generations of the memory.
-MEMO_ENTRIES = 150_000
+MEMO_ENTRIES = 100_000
 #: Tokens on either edge of a window that must agree.
 AGREEING = 2
 
@@ -171,6 +171,7 @@ def encode_documents(docs: DataFrame, tokenizer_path: str, id_col: str = "doc_id
             yield pa.RecordBatch.from_arrays([part.column(0), pa.array(n, pa.int64()), pa.array(ids, pa.string()), pa.array(decoded, pa.string())], [id_col, "n_tokens", "ids", "decoded"])
             del n, ids, decoded
         tokenizer.forget()
+        release()
 
     from pyspark.sql import types as T
 
