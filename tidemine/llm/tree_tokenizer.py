@@ -113,7 +113,7 @@ class TreeTokenizer:
     def _learn(self, stretches: list[str]) -> None:
         """Remembers these stretches."""
         short = [s for s in stretches if len(s) <= self.leaf_chars]
-        ids = [e.ids for e in self.whole.encode_batch(short, add_special_tokens=False)]
+        ids = [e.ids for e in self.whole.encode_batch_fast(short, add_special_tokens=False)]  # without offsets
         long = [s for s in stretches if len(s) > self.leaf_chars]
         ids += [self._stretch(s) for s in long]
         numbers, tokens = self.numbers, self.tokens
