@@ -112,6 +112,19 @@ def test_runs_follow_from_the_recall():
     assert chosen_path.runs_for(0.9999, 0.8) == 9
 
 
+def test_pairs_in_split_buckets_meet_with_the_recall(spark):
+    assert chosen_path.runs_for(0.9999, 0.8, shared=0.8, samples=2) == 15
+    rnd = random.Random(5)
+    texts = []
+    for _ in range(6000):  # 40 of 50 shingles: a similarity of just 0.8
+        whole = [f"w{rnd.randrange(10**9)}" for _ in range(54)]
+        texts += [" ".join(whole), " ".join(whole[:44])]
+    df = spark.createDataFrame(list(enumerate(texts)), "doc_id bigint, text string")
+    # every bucket of more than one set is split
+    missed = chosen_path.near_duplicates(df, bucket_sets=1).where("n_links = 0").count() // 2
+    assert missed <= 3  # 0.6 are to be expected
+
+
 def brute_lines(rows, least=20, docs=3):
     def key(line):
         return line.strip(" \t\n\x0b\x0c\r").translate({c: c + 32 for c in range(65, 91)})

@@ -4,7 +4,8 @@ In each run a set takes up every shingle whose seeded hash is below
 1 / (similarity * size): similar sets take up a shared one with a known
 probability, so sets that meet in a bucket are candidates. A bucket with too many
 sets is split by a second sample, drawn along the path; what is still large is
-compared in pairs of blocks. The number of runs follows from the recall asked for.
+compared in pairs of blocks. The number of runs follows from the recall asked for, of
+sets whose sizes differ as far as the similarity allows and whose every bucket is split.
 Buckets compare small min-hash sketches and return a spanning set of links, never
 their pairs. Each candidate's shingles then travel once, to the task of
 its connected component, where all pairs are decided exactly; there too only
@@ -34,8 +35,8 @@ BUCKET_SETS = 400
 BLOCK_SETS = 256
 BLOCK_SHINGLES = 2_000_000
 BINS = 128
-#: Standard deviations by which a sketch may fall short.
-SLACK = 4.0
+#: Standard deviations by which a sketch may fall short: passed with probability 1.5e-5 at most at similarity 0.8.
+SLACK = 5.0
 
 _WORD_MEMO = 250_000
 
@@ -74,13 +75,18 @@ def shingles(text: str | None, words: int = WORDS) -> np.ndarray:
     return np.unique(_mix(h, 7))
 
 
-def runs_for(recall: float, similarity: float) -> int:
+def runs_for(recall: float, similarity: float, shared: float | None = None, samples: int = 1) -> int:
     """Runs after which two sets of that similarity have met with probability ``recall``.
 
-    Of two equally large sets s = similarity, the shared part 2s / (1 + s) of each is sampled with 1 / s per set.
+    ``shared`` is the part of the larger set that both have: 2s / (1 + s) for equally large sets of s = similarity,
+    s at the least, if one set holds the other. It is sampled with 1 / s per set, and in each of ``samples``
+    successive samples a path lives on with what is sampled next.
     """
-    miss = math.exp(-2 / (1 + similarity))
-    return max(1, math.ceil(math.log(1 - recall) / math.log(miss)))
+    mean = (2 * similarity / (1 + similarity) if shared is None else shared) / similarity
+    meet = 1.0
+    for _ in range(samples):
+        meet = 1 - math.exp(-mean * meet)
+    return max(1, math.ceil(math.log(1 - recall) / math.log(1 - meet)))
 
 
 def _sets_of(texts: list[str | None], words: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
@@ -346,12 +352,13 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     ``similarity``. class_id is the smallest id of a row's connected component of links,
     class_key that component's number; n_copies counts the rows with the same set, n_links
     the other rows that are linked to the row, copies included. Links between sets that meet in
-    no run are missed, with probability 1 - ``recall`` for a pair of just that similarity on its own.
+    no run are missed, with probability 1 - ``recall`` at most for a pair of just that similarity on its own,
+    however large the buckets of its shingles are and whatever the sets' sizes.
     Rows without a word, or with null text, are linked to nothing: class_id is their own id, class_key null. A null
     id is never the smallest unless a component has no other. Repeated rows are copies of each other.
     Sets are told apart by 64-bit hashes.
     """
-    runs = runs_for(recall, similarity)
+    runs = runs_for(recall, similarity, shared=similarity, samples=2)
     if on_runs:
         on_runs(runs)
     plain = docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).alias("text"))
