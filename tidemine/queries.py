@@ -12,7 +12,7 @@ from tidemine import operator_queries, queries_sql
 Query = Callable[[SparkSession, str], DataFrame]
 
 #: Thresholds and largest sizes of the mining queries; the sizes go beyond every large set at these thresholds.
-MINED = {"w1": (0.01, 4), "w2": (0.01, 4), "w3": (0.05, 3), "w4": (0.008, 3), "w5": (0.05, 4), "w6": (0.02, 5), "w7": (0.02, 6), "w8": (0.1, 3)}
+MINED = {"w1": (0.01, 4), "w2": (0.01, 4), "w3": (0.05, 3), "w4": (0.008, 3), "w5": (0.05, 4), "w6": (0.02, 5), "w7": (0.02, 6), "w8": (0.1, 3), "w7_whole": (0.2, 6), "w8_whole": (0.3, 6)}
 
 
 def _baskets(w: str) -> Query:
@@ -289,7 +289,7 @@ def queries() -> dict[str, Query]:
         out[f"baskets_{w}"] = _printed(w)
         out[f"levelwise_{w}"] = _baseline(w, "levelwise")
         out[f"mine_{w}"] = _mine(w, "block")
-    for w in ("w1", "w2", "w6", "w7"):
+    for w in ("w1", "w2", "w6", "w7", "w7_whole"):
         out[f"mine_exact_{w}"] = _mine(w, "exact")
         out[f"mine_segment_{w}"] = _mine(w, "segment", segments=4)
     for w in ("w1", "w6"):
@@ -298,7 +298,7 @@ def queries() -> dict[str, Query]:
         out[f"lattice_pairs_noprune_{w}"] = _lattice(w, 2, 0.02)
         out[f"lattice_singletons_{w}"] = _lattice(w, 1, 0.02)
     out["lattice_triples_noprune_w6"] = _lattice("w6", 3, 0.02)
-    for w in ("w1", "w2", "w5", "w6", "w7"):
+    for w in ("w1", "w2", "w5", "w6", "w7", "w7_whole"):
         out[f"interval_audit_{w}"] = _audit(w)
     for w, c in (("w1", 0.1), ("w2", 0.2), ("w6", 0.2)):
         out[f"rules_exact_{w}"] = _rules(w, c)

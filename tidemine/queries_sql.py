@@ -20,6 +20,8 @@ TALL = {
     "w5": "SELECT l_orderkey || '-' || l_linenumber tx_id, unnest(['rf=' || l_returnflag, 'ls=' || l_linestatus, 'disc=' || CAST(round(l_discount * 100) AS INT), 'tax=' || CAST(round(l_tax * 100) AS INT), 'yr=' || year(l_shipdate), 'ty=' || p_type]) item, l_shipdate o0, l_orderkey o1, l_linenumber o2 FROM lineitem JOIN part ON l_partkey = p_partkey",
     "w6": "SELECT user_id || '-' || CAST(CAST(ts AS DATE) AS VARCHAR) tx_id, event_type item, CAST(ts AS DATE) o0, user_id o1 FROM events",
     "w7": f"SELECT CAST(doc_id AS VARCHAR) tx_id, unnest({FIRST_WORDS}) item, doc_id o0, doc_id o1 FROM (SELECT doc_id, {WORDS.format('text')} w FROM documents)",
+    "w7_whole": f"SELECT CAST(doc_id AS VARCHAR) tx_id, unnest(list_distinct(w)) item, doc_id o0, doc_id o1 FROM (SELECT doc_id, {WORDS.format('text')} w FROM documents)",
+    "w8_whole": f"SELECT CAST(conv_id AS VARCHAR) tx_id, unnest(list_distinct(w)) item, conv_id o0, conv_id o1 FROM (SELECT conv_id, {WORDS.format("string_agg(text, ' ' ORDER BY turn)")} w FROM conversations GROUP BY conv_id)",
     "w8": f"SELECT CAST(conv_id AS VARCHAR) tx_id, unnest({FIRST_WORDS}) item, conv_id o0, conv_id o1 FROM (SELECT conv_id, {WORDS.format("string_agg(text, ' ' ORDER BY turn)")} w FROM conversations GROUP BY conv_id)",
 }
 
@@ -101,9 +103,9 @@ def oracle_sql(mined: dict[str, tuple[float, int]]) -> dict[str, str]:
         answer = f"WITH {large(w, s, k)} SELECT itemset, size, support_count, support FROM frequent"
         out[f"baskets_{w}"] = printed(w)
         for name in ("levelwise", "mine", "mine_exact", "mine_segment", "interleaved", "builtin_tree"):
-            if name in ("levelwise", "mine") or (w in ("w1", "w2", "w6", "w7") and name.startswith("mine_")) or w in ("w1", "w6"):
+            if name in ("levelwise", "mine") or (w in ("w1", "w2", "w6", "w7", "w7_whole") and name.startswith("mine_")) or w in ("w1", "w6"):
                 out[f"{name}_{w}"] = answer
-        if w in ("w1", "w2", "w5", "w6", "w7"):
+        if w in ("w1", "w2", "w5", "w6", "w7", "w7_whole"):
             out[f"interval_audit_{w}"] = f"WITH {large(w, s, k)} SELECT itemset, support_count n_true, true inside FROM frequent"
     for w in ("w1", "w6"):
         out[f"lattice_singletons_{w}"] = f"WITH {base(w)} SELECT item itemset, count(*) seen, min(tx_index) entered_at, CAST(0 AS BIGINT) missed_max FROM t GROUP BY item"
