@@ -217,6 +217,17 @@ def test_language_on_held_out_documents(docs):
     assert not any(r.lang_rejected for r in rows)
 
 
+def test_language_models_keep_every_gram(spark):
+    # over four million kinds of gram, and a language that has but a few, once each
+    rnd = np.random.default_rng(6)
+    many = ["".join(map(chr, rnd.integers(0x4E00, 0x9F00, 100_000))) for _ in range(44)]
+    df = spark.createDataFrame([(i, t, "zh") for i, t in enumerate(many)] + [(99, "abcdefghij", "xx")], "doc_id bigint, text string, lang string")
+    models = language_models.train(df, F.lit(True))
+    assert models.langs == ["xx", "zh"]
+    assert [len(m.tables[-1][0]) for m in models.models][0] == 11 and len(models.models[1].tables[-1][0]) > 4_300_000
+    assert models.predict(["cdefgh"])[0] == ["xx"]
+
+
 def test_block_max_search_is_exact():
     rnd = random.Random(2)
     texts = [" ".join(rnd.choices([f"t{'abcdefghij'[i]}" for i in range(10)], k=6)) for _ in range(600)]
