@@ -259,6 +259,17 @@ def sql_mine_itemsets(spark, d):
     return spark.sql("SELECT itemset, seen FROM mine_itemsets(TABLE(SELECT tx_index, items FROM baskets) WITH SINGLE PARTITION ORDER BY (tx_index), 0.05) WHERE itemset NOT LIKE '%|%'")
 
 
+@_query(None)
+def sql_mine_itemsets_all(spark, d):
+    """The first pass from SQL: the sets of all sizes, with their bounds."""
+    from tidemine.plans.sqlapi import register, views
+    from tidemine.sources.workloads import w6
+
+    register(spark)
+    views(baskets=w6(spark, d))
+    return spark.sql("SELECT * FROM mine_itemsets(TABLE(SELECT tx_index, items FROM baskets) WITH SINGLE PARTITION ORDER BY (tx_index), 0.05)")
+
+
 def _stream(spark: SparkSession, d: str, files: int = 4) -> DataFrame:
     """The events as a stream of several files in the order of time, one at a time."""
     events = load(spark, d, "events", ["event_id", "ts", "user_id", "event_type"]).withColumn("ts", F.col("ts").cast("timestamp"))
@@ -301,7 +312,7 @@ def stream_first_pass(spark, d):
 
     control, state = shared_path(spark, "control"), shared_path(spark, "state")
     online.set_threshold(spark, control, 0.05)
-    online.first_pass(online.sessions(_stream(spark, d), "user_id", "ts", "event_type"), control, state, shared_path(spark, "checkpoint"), max_size=4).awaitTermination()
+    online.first_pass(online.sessions(_stream(spark, d), "user_id", "ts", "event_type"), control, state, shared_path(spark, "checkpoint")).awaitTermination()
     return bounds(online.latest_lattice(spark, state)).drop("items")
 
 
@@ -312,7 +323,7 @@ def stream_rules(spark, d):
 
     control, state = shared_path(spark, "control"), shared_path(spark, "state")
     online.set_threshold(spark, control, 0.05)
-    online.first_pass(online.sessions(_stream(spark, d), "user_id", "ts", "event_type"), control, state, shared_path(spark, "checkpoint"), max_size=4).awaitTermination()
+    online.first_pass(online.sessions(_stream(spark, d), "user_id", "ts", "event_type"), control, state, shared_path(spark, "checkpoint")).awaitTermination()
     return online.latest_rules(spark, state, 0.05, 0.3)
 
 

@@ -24,14 +24,17 @@ class ProperSubsets:
 
 @udtf(returnType="itemset string, seen bigint, entered_at bigint, missed_max bigint, n_tx bigint")
 class MineItemsets:
-    """The first pass over a table argument with a column ``items``, in the order it is given; one lattice for each partition."""
+    """The first pass over a table argument with a column ``items``, in the order it is given; one lattice for each partition.
+
+    Sets of all sizes, or up to ``max_size`` items if it is given.
+    """
 
     def __init__(self) -> None:
         self.state = None
 
-    def eval(self, row, sigma: float) -> None:
+    def eval(self, row, sigma: float, max_size: int | None = None) -> None:
         if self.state is None:
-            self.state = LatticeState(constant(float(sigma)), max_size=5)
+            self.state = LatticeState(constant(float(sigma)), max_size=max_size)
         self.state.step(sorted(set(row["items"])))
 
     def terminate(self) -> Iterator[tuple[str, int, int, int, int]]:

@@ -274,6 +274,13 @@ def bruteforce_w6(spark: SparkSession, d: str) -> DataFrame:
     return bruteforce(_baskets("w6")(spark, d))
 
 
+def bruteforce_all_w6(spark: SparkSession, d: str) -> DataFrame:
+    """Sets of all sizes, up to the five kinds of events; bruteforce_w6 stops at four."""
+    from tidemine.baselines.miners import bruteforce
+
+    return bruteforce(_baskets("w6")(spark, d), 5)
+
+
 def rescan_w6(spark: SparkSession, d: str) -> DataFrame:
     """How many large sets a user finds who tries three thresholds."""
     from tidemine.baselines.miners import rescan
@@ -306,7 +313,7 @@ def queries() -> dict[str, Query]:
         out[name] = _measure(name)
     out["guarantee_constant"] = _guarantee(_constant, 10, GUARANTEE_AT)
     out["guarantee_changing"] = _guarantee(_changing, 10, GUARANTEE_AT)
-    for f in (worked_example, ceiling_steps, slack_schedule, crossings, attached_thresholds, rules_topk, rules_by_consequent, rules_online, large_by_size, alloc_levelwise, alloc_by_threshold, comparison, sampling_w1, bruteforce_w6, rescan_w6):
+    for f in (worked_example, ceiling_steps, slack_schedule, crossings, attached_thresholds, rules_topk, rules_by_consequent, rules_online, large_by_size, alloc_levelwise, alloc_by_threshold, comparison, sampling_w1, bruteforce_w6, bruteforce_all_w6, rescan_w6):
         out[f.__name__] = f
     return out | operator_queries.queries()
 

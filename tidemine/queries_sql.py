@@ -121,6 +121,8 @@ def oracle_sql(mined: dict[str, tuple[float, int]]) -> dict[str, str]:
     keys = [" || '|' || ".join(f"a{j}.item" for j in range(1, k + 1)) for k in range(1, 5)]
     joins = ["t a1 " + " ".join(f"JOIN t a{j} ON a{j}.tx_index = a1.tx_index AND a{j}.item > a{j - 1}.item" for j in range(2, k + 1)) for k in range(1, 5)]
     out["bruteforce_w6"] = f"WITH {base('w6')} " + " UNION ALL ".join(f"SELECT {key} itemset, {k} size, count(*) n_true FROM {join} GROUP BY itemset" for k, (key, join) in enumerate(zip(keys, joins, strict=True), 1))
+    five = "t a1 " + " ".join(f"JOIN t a{j} ON a{j}.tx_index = a1.tx_index AND a{j}.item > a{j - 1}.item" for j in range(2, 6))
+    out["bruteforce_all_w6"] = f"{out['bruteforce_w6']} UNION ALL SELECT {" || '|' || ".join(f'a{j}.item' for j in range(1, 6))} itemset, 5 size, count(*) n_true FROM {five} GROUP BY itemset"
     out["worked_example"] = "SELECT * FROM (VALUES " + ", ".join(f"({at}, '{s}', {m}, {e}, {c})" for at, s, m, e, c in _EXAMPLE) + ") v(at_tx, itemset, missed_max, entered_at, seen)"
     out["worked_example"] = out["worked_example"].replace("SELECT *", "SELECT CAST(at_tx AS BIGINT) at_tx, itemset, CAST(missed_max AS BIGINT) missed_max, CAST(entered_at AS BIGINT) entered_at, CAST(seen AS BIGINT) seen")
     out["ceiling_steps"] = "WITH r(from_tx, sigma_ppb) AS (VALUES (1, 7500000), (5000, 12500000), (10000, 10000000)) SELECT CAST(from_tx AS BIGINT) from_tx, CAST(coalesce(lead(from_tx) OVER (ORDER BY from_tx) - 1, 50000) AS BIGINT) to_tx, CAST(sigma_ppb AS BIGINT) sigma_ppb, CAST(max(sigma_ppb) OVER (ORDER BY from_tx ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS BIGINT) ceil_ppb FROM r"
