@@ -186,6 +186,13 @@ def test_tag_paths():
     assert tag_paths.main_text(divs) == "Long enough text, with marks. And more.\nShort."
 
 
+def test_article_holds_all_content():
+    long, short = "Some long words, that go on and on. " * 17, "The other part, it ends. " * 4
+    page = f"<div><h1>Head line.</h1><section><p>{long}</p></section><section><p>{short}</p></section></div>"
+    assert tag_paths.main_text(page) == f"Head line.\n{long.strip()}\n{short.strip()}"
+    assert tag_paths.main_text("<article><p>One line, of text.</p><figure><figcaption>A caption, too.</figcaption></figure></article>") == "One line, of text.\nA caption, too."
+
+
 def test_url_rules_are_the_same_without_the_index(spark, sf):
     rules = [*url_rules.HOST_RULES, *url_rules.SPAM_RULES, url_rules.host_rule("therti.example.org", "/en/3", "block")]
     rows = url_rules.judge(table(spark, sf, "pages"), rules, keep=("page_id", "url")).collect()

@@ -21,14 +21,14 @@ from pyspark.sql import types as T
 
 from tidemine.llm.common import chunked
 
-#: Share of the content's text that the article's element must hold.
+#: Share of the content's text by which an article or main element is found; without one, the element must hold all content.
 ARTICLE_SHARE = 0.8
 #: Of the mean fused ratio, what a path must reach.
 THRESHOLD = 0.5
 
 #: Elements without text, elements that are never content, elements that part blocks, and elements without end.
 RAW = ("script", "style", "noscript", "template", "svg", "math", "iframe", "object", "textarea", "title", "head")
-NEVER = frozenset(("nav", "footer", "aside", "form", "button", "select", "option", "label", "input", "menu", "dialog", "figcaption"))
+NEVER = frozenset(("nav", "footer", "aside", "form", "button", "select", "option", "label", "input", "menu", "dialog"))
 BLOCKS = frozenset("address article aside blockquote body center dd details dialog div dl dt fieldset figure figcaption footer form h1 h2 h3 h4 h5 h6 header hr html li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 CLOSED_BY_BLOCK = frozenset(("p",))
@@ -153,11 +153,21 @@ def main_text(page: str | None) -> str:
     enough = [(depth, e) for e, (depth, size) in held.items() if size >= ARTICLE_SHARE * total]
     if enough:
         article = max(enough)[1]
+        around = next(n for n in content if article in n.opened)
+        if not {"article", "main"} & set(around.path.split("/")[: around.opened.index(article) + 1]):
+            whole = [(depth, e) for e, (depth, size) in held.items() if size == total]
+            if not whole:  # no element holds all content
+                return _lines(nodes)
+            article = max(whole)[1]
         if len(content) > 1 or "article" not in content[0].path and "main" not in content[0].path:
             nodes = _within(nodes, article)
         else:  # a single content node: its article is the element of that name around it
             tags = content[0].path.split("/")
             nodes = _within(nodes, content[0].opened[max(i for i, t in enumerate(tags) if t in ("article", "main"))] if {"article", "main"} & set(tags) else article)
+    return _lines(nodes)
+
+
+def _lines(nodes: list[_Node]) -> str:
     blocks: dict[int, list[str]] = {}
     for n in nodes:
         blocks.setdefault(n.block, []).append(n.text)
