@@ -6,6 +6,7 @@ probability, so sets that meet in a bucket are candidates. A bucket with too man
 sets is split by a second sample, drawn along the path; what is still large is
 compared in pairs of blocks. The number of runs follows from the recall asked for, of
 sets whose sizes differ as far as the similarity allows and whose every bucket is split.
+Buckets with the same members are compared once, however many runs make them.
 Buckets compare small min-hash sketches and return a spanning set of links, never
 their pairs. Each candidate's shingles then travel once, to the task of
 its connected component, where all pairs are decided exactly; there too only
@@ -24,11 +25,13 @@ import xxhash
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tidemine.llm.common import chunked, release, stored
+from tidemine.llm.common import chunked, discard, free_names, release, stored
 
 WORDS = 5
 SIMILARITY = 0.8
 RECALL = 0.9999
+#: How many times more shingles the second sample, of sets in a large bucket, takes up than the first.
+SECOND_RATE = 2.0
 #: Sets in a bucket, or a block of one, that are compared with each other at once.
 BUCKET_SETS = 400
 #: Sets, and shingles, in a block of a component.
@@ -75,17 +78,17 @@ def shingles(text: str | None, words: int = WORDS) -> np.ndarray:
     return np.unique(_mix(h, 7))
 
 
-def runs_for(recall: float, similarity: float, shared: float | None = None, samples: int = 1) -> int:
+def runs_for(recall: float, similarity: float, shared: float | None = None, samples: int = 1, rate: float = 1.0) -> int:
     """Runs after which two sets of that similarity have met with probability ``recall``.
 
     ``shared`` is the part of the larger set that both have: 2s / (1 + s) for equally large sets of s = similarity,
     s at the least, if one set holds the other. It is sampled with 1 / s per set, and in each of ``samples``
-    successive samples a path lives on with what is sampled next.
+    successive samples a path lives on with what is sampled next; those after the first take up ``rate`` times as much.
     """
     mean = (2 * similarity / (1 + similarity) if shared is None else shared) / similarity
     meet = 1.0
-    for _ in range(samples):
-        meet = 1 - math.exp(-mean * meet)
+    for left in range(samples, 0, -1):
+        meet = 1 - math.exp(-mean * meet * (rate if left > 1 else 1.0))
     return max(1, math.ceil(math.log(1 - recall) / math.log(1 - meet)))
 
 
@@ -98,7 +101,7 @@ def _sets_of(texts: list[str | None], words: int) -> tuple[np.ndarray, np.ndarra
 
 
 def _signatures(docs: DataFrame, words: int, similarity: float, runs: int) -> DataFrame:
-    """(id, node, n, sketch, paths): per row its set's hash and size, sketch and the paths of all runs."""
+    """(id, text_hash, node, n, sketch, paths): per row its set's hash and size, sketch and the paths of all runs."""
 
     def kernel(batches):
         for part, texts in chunked(batches, "text"):
@@ -111,6 +114,7 @@ def _signatures(docs: DataFrame, words: int, similarity: float, runs: int) -> Da
             sketch[spot[first]] = (_mix(tokens[first], 11) % np.uint64(255)).astype(np.uint8) + 1
             below = np.minimum(2.0**63, 2.0**63 / (similarity * np.maximum(n, 1)))
             limit = below.astype(np.uint64)[of]
+            wider = np.minimum(2.0**63, below * SECOND_RATE).astype(np.uint64)[of]
             path_of, one, two = [], [], []
             begins = np.concatenate([[0], np.cumsum(n)])
             for run in range(runs):
@@ -121,7 +125,7 @@ def _signatures(docs: DataFrame, words: int, similarity: float, runs: int) -> Da
                 row = np.repeat(np.arange(len(at)), width)
                 inner = np.arange(len(row)) - np.repeat(np.cumsum(width) - width, width) + np.repeat(begins[of[at]], width)
                 h = _mix(tokens[inner] ^ p1[row], 13)
-                deep = np.flatnonzero((h >> np.uint64(1)) <= limit[inner])
+                deep = np.flatnonzero((h >> np.uint64(1)) <= wider[inner])
                 path_of.append(of[at][row[deep]])
                 one.append(p1[row[deep]])
                 two.append(_mix(h[deep], 17))
@@ -134,13 +138,13 @@ def _signatures(docs: DataFrame, words: int, similarity: float, runs: int) -> Da
             offsets = np.concatenate([[0], np.cumsum(np.bincount(path_of, minlength=len(texts)))]).astype(np.int32)
             pairs = pa.StructArray.from_arrays([pa.array(one[by].view(np.int64)), pa.array(two[by].view(np.int64))], ["p1", "p2"])
             yield pa.RecordBatch.from_arrays(
-                [part.column(0), pa.array(node, pa.int64(), mask=n == 0), pa.array(n, pa.int64()), pa.array([sketch[i * BINS : (i + 1) * BINS].tobytes() for i in range(len(texts))], pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pairs)],
-                ["id", "node", "n", "sketch", "paths"],
+                [part["id"], part["text_hash"], pa.array(node, pa.int64(), mask=n == 0), pa.array(n, pa.int64()), pa.array([sketch[i * BINS : (i + 1) * BINS].tobytes() for i in range(len(texts))], pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pairs)],
+                ["id", "text_hash", "node", "n", "sketch", "paths"],
             )
         _words.clear()  # workers live on after a task
         release()
 
-    return docs.mapInArrow(kernel, "id bigint, node bigint, n bigint, sketch binary, paths array<struct<p1: bigint, p2: bigint>>")
+    return docs.mapInArrow(kernel, "id bigint, text_hash bigint, node bigint, n bigint, sketch binary, paths array<struct<p1: bigint, p2: bigint>>")
 
 
 def _by_group(batches: Iterator[pa.RecordBatch], keys: list[str], most: int = 20_000) -> Iterator[pd.DataFrame]:
@@ -204,20 +208,30 @@ def _block_pairs(df: DataFrame, blocks: str = "nb") -> DataFrame:
     return wide.withColumn("bi", F.least(b, k)).withColumn("bj", F.greatest(b, k)).drop("_k")
 
 
-def _candidate_links(signatures: DataFrame, similarity: float, bucket_sets: int) -> DataFrame:
+def _bucket_counts(members: DataFrame) -> DataFrame:
+    """(key, m, f1, f2): how many sets a bucket has, and two hashes of which; without buckets of one."""
+    own = F.xxhash64("node"), F.xxhash64("node", F.lit(1))
+    return members.groupBy("key").agg(F.count("*").alias("m"), *(F.bit_xor(h).alias(f"f{k}") for k, h in enumerate(own, 1))).where("m > 1")
+
+
+def _one_each(counts: DataFrame) -> DataFrame:
+    """(key, m) of one bucket for each set of members."""
+    return counts.groupBy("m", "f1", "f2").agg(F.min("key").alias("key")).select("key", "m")
+
+
+def _candidate_links(sets: DataFrame, similarity: float, bucket_sets: int) -> DataFrame:
     """Spanning links (a, b) of the sets that meet in a bucket and whose sketches allow the similarity."""
-    sets = stored(signatures.where(F.col("node").isNotNull()).dropDuplicates(["node"]).select("node", "n", "sketch", "paths"))
     first = sets.select("node", F.explode(F.array_distinct(F.transform("paths", lambda p: p["p1"]))).alias("key"))
-    counts = stored(first.groupBy("key").agg(F.count("*").alias("m")).where("m > 1"))
-    small = first.join(counts.where(F.col("m") <= bucket_sets).select("key"), "key").select("key", "node", F.lit(1).alias("nb"))
+    counts = stored(_bucket_counts(first))
+    small = first.join(_one_each(counts.where(F.col("m") <= bucket_sets)).select("key"), "key").select("key", "node", F.lit(1).alias("nb"))
     large = counts.where(F.col("m") > bucket_sets).select(F.col("key").alias("p1"))
     second = sets.select("node", F.explode("paths").alias("p")).select("node", F.col("p.p1").alias("p1"), F.col("p.p2").alias("key")).where("key <> 0").join(large, "p1").select("node", "key").distinct()
-    second_counts = second.groupBy("key").agg(F.count("*").alias("m")).where("m > 1").select("key", F.ceil(F.col("m") / bucket_sets).cast("int").alias("nb"))
+    second_counts = _one_each(_bucket_counts(second)).select("key", F.ceil(F.col("m") / bucket_sets).cast("int").alias("nb"))
     # The members of a bucket go to blocks by hash; all rows then take their sketches along.
     rows = small.unionByName(second.join(second_counts, "key").select("key", "node", "nb"))
     rows = rows.withColumn("blk", F.pmod(F.xxhash64("node", "key"), F.col("nb")).cast("int"))
     rows = rows.join(sets.select("node", "n", "sketch"), "node")
-    rows = _block_pairs(rows).repartition(*_GROUP).sortWithinPartitions(*_GROUP)
+    rows = _block_pairs(rows).repartition(*_GROUP).sortWithinPartitions(*_GROUP, "node")
 
     def kernel(batches):
         for frame in _by_group(batches, _GROUP):
@@ -252,7 +266,13 @@ def _candidate_links(signatures: DataFrame, similarity: float, bucket_sets: int)
                 moved = np.flatnonzero(root != np.arange(len(frame)))
                 yield pa.RecordBatch.from_arrays([pa.array(node[moved]), pa.array(node[root[moved]])], ["a", "b"])
 
-    return rows.select(*_GROUP, "blk", "node", "n", "sketch").mapInArrow(kernel, "a bigint, b bigint").where("a <> b").distinct()
+    links = rows.select(*_GROUP, "blk", "node", "n", "sketch").mapInArrow(kernel, "a bigint, b bigint").where("a <> b")
+    # A set has a smaller one in each of its buckets: it keeps the smallest, to which the others are tied.
+    tied = links.groupBy("a").agg(F.min("b").alias("low"), F.collect_set("b").alias("others"))
+    ties = F.transform("others", lambda o: F.struct(F.when(o == F.col("low"), F.col("a")).otherwise(o).alias("a"), F.col("low").alias("b")))
+    out = stored(tied.select(F.explode(ties).alias("l")).select("l.a", "l.b").distinct())
+    discard(counts)
+    return out
 
 
 def components(links: DataFrame) -> DataFrame:
@@ -268,9 +288,11 @@ def components(links: DataFrame) -> DataFrame:
         near = stored(labels.join(seen, "node").select("node", F.least("comp", "via").alias("comp"), F.col("comp").alias("was")))
         onward = near.select(F.col("node").alias("comp"), F.col("comp").alias("far"))
         new = stored(near.join(onward, "comp").select("node", F.least("comp", "far").alias("comp"), (F.least("comp", "far") != F.col("was")).alias("changed")))
-        labels = new.select("node", "comp")
+        discard(labels, near)
+        labels = new
         if new.where("changed").limit(1).count() == 0:
-            return labels
+            discard(both)
+            return new.select("node", "comp")
 
 
 def _pair_counts(sets: list[np.ndarray]) -> np.ndarray:
@@ -345,6 +367,32 @@ def _verified(members: DataFrame, docs: DataFrame, words: int, similarity: float
     return rows.select(*_GROUP, "blk", "size", "node", "tokens").mapInArrow(kernel, "node bigint, links bigint, root bigint")
 
 
+def _labelled(docs: DataFrame, id_col: str, text_col: str, words: int, similarity: float, recall: float, bucket_sets: int, block_sets: int, on_runs: Callable[[int], None] | None = None) -> DataFrame:
+    """(id, text_hash, node, class_key, class_id, size, links) of every row; node is null without a word."""
+    runs = runs_for(recall, similarity, shared=similarity, samples=2, rate=SECOND_RATE)
+    if on_runs:
+        on_runs(runs)
+    plain = docs.select(F.col(id_col).cast("bigint").alias("id"), F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))).alias("text_hash"), F.col(text_col).alias("text"))
+    signatures = stored(_signatures(plain, words, similarity, runs))
+    sets = stored(signatures.where(F.col("node").isNotNull()).dropDuplicates(["node"]).select("node", "n", "sketch", "paths"))
+    ids = stored(signatures.select("id", "text_hash", "node", "n"))
+    discard(signatures)
+    classes = stored(ids.where(F.col("node").isNotNull()).groupBy("node").agg(F.min("id").alias("rep"), F.count("*").alias("size"), F.max("n").alias("n")))
+    candidates = _candidate_links(sets, similarity, bucket_sets)
+    discard(sets)
+    comps = components(candidates)
+    held = stored(comps.join(classes, "node").select("node", F.col("comp").alias("key"), "rep", "size", "n"))
+    blocks = held.groupBy("key").agg(F.greatest(F.ceil(F.count("*") / block_sets), F.ceil(F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("nb"))
+    members = held.join(blocks, "key").withColumn("blk", F.pmod(F.xxhash64("node"), F.col("nb")).cast("int")).drop("n")
+    found = stored(_verified(members, plain, words, similarity))
+    links = found.groupBy("node").agg(F.sum("links").alias("links"))
+    final = components(found.where("node <> root").select(F.col("node").alias("a"), F.col("root").alias("b")))
+    own = classes.join(final, "node", "left").join(links, "node", "left").select("node", "rep", "size", F.coalesce("comp", "node").alias("class_key"), F.coalesce("links", F.lit(0)).alias("links"))
+    smallest = own.groupBy("class_key").agg(F.min("rep").alias("class_id"))
+    own = own.join(smallest, "class_key").select("node", "class_key", "class_id", "size", "links")
+    return ids.select("id", "text_hash", "node").join(own, "node", "left")
+
+
 def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", words: int = WORDS, similarity: float = SIMILARITY, recall: float = RECALL, bucket_sets: int = BUCKET_SETS, block_sets: int = BLOCK_SETS, on_runs: Callable[[int], None] | None = None) -> DataFrame:
     """One row per input row: ``id_col``, class_id, n_copies, n_links and class_key.
 
@@ -355,26 +403,11 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
     no run are missed, with probability 1 - ``recall`` at most for a pair of just that similarity on its own,
     however large the buckets of its shingles are and whatever the sets' sizes.
     Rows without a word, or with null text, are linked to nothing: class_id is their own id, class_key null. A null
-    id is never the smallest unless a component has no other. Repeated rows are copies of each other.
-    Sets are told apart by 64-bit hashes.
+    id is never the smallest unless a component has no other. Repeated rows are copies of each other. An empty table
+    gives an empty one; very long texts are cut nowhere. Columns of the input with the names of results do not matter:
+    only ``id_col`` and ``text_col`` are read. Sets are told apart by 64-bit hashes.
     """
-    runs = runs_for(recall, similarity, shared=similarity, samples=2)
-    if on_runs:
-        on_runs(runs)
-    plain = docs.select(F.col(id_col).cast("bigint").alias("id"), F.col(text_col).alias("text"))
-    signatures = stored(_signatures(plain, words, similarity, runs))
-    classes = stored(signatures.where(F.col("node").isNotNull()).groupBy("node").agg(F.min("id").alias("rep"), F.count("*").alias("size"), F.max("n").alias("n")))
-    comps = components(_candidate_links(signatures, similarity, bucket_sets))
-    held = stored(comps.join(classes, "node").select("node", F.col("comp").alias("key"), "rep", "size", "n"))
-    blocks = held.groupBy("key").agg(F.greatest(F.ceil(F.count("*") / block_sets), F.ceil(F.sum("n") / BLOCK_SHINGLES)).cast("int").alias("nb"))
-    members = held.join(blocks, "key").withColumn("blk", F.pmod(F.xxhash64("node"), F.col("nb")).cast("int")).drop("n")
-    found = stored(_verified(members, plain, words, similarity))
-    links = found.groupBy("node").agg(F.sum("links").alias("links"))
-    final = components(found.where("node <> root").select(F.col("node").alias("a"), F.col("root").alias("b")))
-    labelled = classes.join(final, "node", "left").join(links, "node", "left").select("node", "rep", "size", F.coalesce("comp", "node").alias("class_key"), F.coalesce("links", F.lit(0)).alias("links"))
-    smallest = labelled.groupBy("class_key").agg(F.min("rep").alias("class_id"))
-    labelled = labelled.join(smallest, "class_key").select("node", "class_key", "class_id", "size", "links")
-    out = signatures.select("id", "node").join(labelled, "node", "left")
+    out = _labelled(docs, id_col, text_col, words, similarity, recall, bucket_sets, block_sets, on_runs)
     return out.select(
         F.col("id").alias(id_col), F.when(F.col("node").isNull(), F.col("id")).otherwise(F.col("class_id")).alias("class_id"),
         F.coalesce("size", F.lit(1)).alias("n_copies"), F.coalesce(F.col("size") - 1 + F.col("links"), F.lit(0)).alias("n_links"), "class_key",
@@ -382,9 +415,21 @@ def near_duplicates(docs: DataFrame, id_col: str = "doc_id", text_col: str = "te
 
 
 def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """The rows of ``docs`` that have the smallest id of their class; of rows with the same id and text one."""
-    found = stored(near_duplicates(docs, id_col, text_col).where(F.col(id_col).isNull() | (F.col(id_col) != F.col("class_id")) | (F.col("n_copies") > 1)).select(id_col, "class_id", "n_copies"))
-    gone = found.where(F.col(id_col) != F.col("class_id")).select(F.col(id_col).alias("_gone")).distinct()
-    kept = docs.join(gone, F.col(id_col) == F.col("_gone"), "left_anti")
-    repeated = found.where(~(F.col(id_col) != F.col("class_id")) | F.col(id_col).isNull()).groupBy(id_col).count().where("count > 1").limit(1).count()
-    return kept.dropDuplicates([id_col, text_col]) if repeated else kept
+    """The rows of ``docs``, all columns, without near duplicates: of each class one row stays.
+
+    It is that with the smallest id, a null id coming last; of equal ids, that whose text has the smallest hash; of rows
+    with the same id and text any one. Rows are told apart by id and text, so a row that shares its id with a
+    near duplicate stays if it is none itself. Rows without a word, or with null text, all stay, repeated ones too. An empty table gives an empty one;
+    columns may have any names.
+    """
+    rows = _labelled(docs, id_col, text_col, WORDS, SIMILARITY, RECALL, BUCKET_SETS, BLOCK_SETS).where("size > 1 or links > 0").select("id", "text_hash", "class_key")
+    rows = stored(rows.groupBy("class_key", "id", "text_hash").agg(F.count("*").alias("n")))
+    place = F.struct(F.col("id").isNull().alias("no_id"), "id", "text_hash")
+    first = rows.groupBy("class_key").agg(F.min(place).alias("first")).select("class_key", F.col("first.id").alias("first_id"), F.col("first.text_hash").alias("first_hash"))
+    judged = stored(rows.join(first, "class_key").select("id", "text_hash", "n", (F.col("id").eqNullSafe(F.col("first_id")) & (F.col("text_hash") == F.col("first_hash"))).alias("stays")))
+    i, h = free_names(docs, "_gone_id", "_gone_hash")
+    names = F.col("id").alias(i), F.col("text_hash").alias(h)
+    here = F.col(id_col).cast("bigint").eqNullSafe(F.col(i)) & (F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))) == F.col(h))
+    kept = docs.join(judged.where("not stays or n > 1").select(*names), here, "left_anti")
+    repeated = judged.where("stays and n > 1").select(*names)
+    return kept.unionByName(docs.join(repeated, here, "left_semi").dropDuplicates([id_col, text_col])) if repeated.limit(1).count() else kept
