@@ -2,9 +2,9 @@
 
 A page is read as a sequence of text nodes, each with its path of tags from the root. Text
 length and punctuation are summed up by path and divided by the path's nodes; both ratios are smoothed over
-the page's order, fused, and put against a threshold. The nodes of the paths that
-pass are content; the element that holds most of their text is the article, and its blocks, short
-ones too, are the result, without what its tags or names mark as something else.
+the page's order and fused, with a weight for what the elements on the path say of themselves. The nodes of the paths
+that reach a share of the page's typical score are content. Titles, captions and other short blocks come back by the fused score of
+a path that holds them, such as the article's, or because they stand between content, or as headings right before it.
 """
 
 from __future__ import annotations
@@ -21,60 +21,75 @@ from pyspark.sql import types as T
 
 from tidemine.llm.common import chunked
 
-#: Share of the content's text by which an article or main element is found; without one, the element must hold all content.
-ARTICLE_SHARE = 0.8
-#: Of the mean fused ratio, what a path must reach.
-THRESHOLD = 0.5
+#: Of the mean fused score of the page's text, what a path must reach.
+THRESHOLD = 0.2
 
-#: Elements without text, elements that are never content, elements that part blocks, and elements without end.
-RAW = ("script", "style", "noscript", "template", "svg", "math", "iframe", "object", "textarea", "title", "head")
-NEVER = frozenset(("nav", "footer", "aside", "form", "button", "select", "option", "label", "input", "menu", "dialog"))
+#: Elements without text, elements that part blocks, and elements without end.
+RAW = ("script", "style", "noscript", "template", "svg", "iframe", "object", "textarea", "title", "head")
 BLOCKS = frozenset("address article aside blockquote body center dd details dialog div dl dt fieldset figure figcaption footer form h1 h2 h3 h4 h5 h6 header hr html li main menu nav ol p pre section summary table tbody td tfoot th thead tr ul".split())
 VOID = frozenset("area base br col embed hr img input link meta param source track wbr".split())
 CLOSED_BY_BLOCK = frozenset(("p",))
-#: Words of class, id or role that mark an element as no content.
-NAMES = frozenset("ad ads adv advert advertisement banner breadcrumb breadcrumbs comment comments cookie cookies consent disqus footer header menu modal nav navbar navigation newsletter notice pager pagination popup promo promoted related respond share sharing sidebar social sponsor sponsored subscribe toolbar widget".split())
+HEADINGS = frozenset("h1 h2 h3 h4 h5 h6".split())
+#: What elements say of themselves, by tag, and by words of class, id or role; and words that say nothing beside these.
+ARTICLE_TAGS = frozenset(("article", "main"))
+ASIDE_TAGS = frozenset(("nav", "footer", "aside", "menu", "header"))
+FORM_TAGS = frozenset(("form", "button", "select", "option", "label", "input", "dialog"))
+ARTICLE_NAMES = frozenset("article body content entry main post story text".split())
+ASIDE_NAMES = frozenset("banner breadcrumb breadcrumbs footer header menu nav navbar navigation newsletter pager pagination popup promo promoted related share sharing sidebar social subscribe toolbar".split())
+NEVER_NAMES = frozenset("ad ads adv advert advertisement comment comments consent cookie cookies disqus modal notice respond sponsor sponsored".split())
+PLAIN_NAMES = frozenset("area articles bar block bottom box button buttons container global form inner items left links list media network page posts primary right secondary section site slot top unit widget wrapper".split())
+#: What a path's score is multiplied by for each kind of element on it, once.
+WEIGHTS = {"article": 4.0, "aside": 0.02, "never": 0.0005}
 _RAW = re.compile(r"<!--.*?(?:-->|\Z)|<(" + "|".join(RAW) + r")\b[^>]*>.*?(?:</\1\s*>|\Z)", re.S | re.I)
 _HEAD = re.compile(r"<head\b.*?(?:</head\s*>|(?=<body\b)|\Z)", re.S | re.I)
 _TAG = re.compile(r"<(/?)([a-zA-Z][^\s/>]*)((?:[^>\"']+|\"[^\"]*\"|'[^']*')*+)>|<[!?][^>]*>|<[a-zA-Z/!?][^<>]*\Z")
+_WORDS = re.compile(r"[A-Z]?[a-z]+|[A-Z]+(?![a-z])")
 _NAMED = re.compile(r"(?:^|\s)(?:class|id|role)\s*=\s*(\"[^\"]*\"|'[^']*'|[^\s>]+)", re.I)
 _PUNCTUATION = re.compile(r"[.,;:!?…，。、；：！？]")
 
 
 @dataclass(slots=True)
 class _Node:
-    path: str
+    path: tuple[str, ...]
     opened: tuple[int, ...]
     block: int
     text: str
+    #: What the elements on the path say of themselves, from the root.
+    kinds: tuple[str, ...]
 
 
-def _marked(tag: str, attributes: str, inside_article: bool) -> bool:
-    if tag in NEVER or (tag == "header" and not inside_article):
-        return True
-    if tag in ("body", "html", "article", "main"):
-        return False
-    return any(w in NAMES for value in _NAMED.findall(attributes) for w in re.split(r"[^a-z0-9]+", value.lower()))
+def _kind(tag: str, attributes: str, in_article: bool) -> str:
+    """article, aside or never, if the element says so, else empty."""
+    if tag in FORM_TAGS:
+        return "never"
+    if tag in ("html", "body"):
+        return ""
+    said = ""
+    for value in _NAMED.findall(attributes):
+        for name in value.strip("\"'").split():
+            words = {w.lower() for w in _WORDS.findall(name)}
+            if not words:
+                continue
+            if words & NEVER_NAMES and words <= NEVER_NAMES | ASIDE_NAMES | PLAIN_NAMES:
+                return "never"
+            if words & ASIDE_NAMES and words <= ASIDE_NAMES | PLAIN_NAMES and not (in_article and words <= {"header", "banner"}):
+                said = "aside"
+            elif words & ARTICLE_NAMES and words <= ARTICLE_NAMES | PLAIN_NAMES and not said and tag in BLOCKS and tag not in ("p", *HEADINGS):
+                said = "article"
+    if tag in ASIDE_TAGS and not (tag == "header" and in_article):
+        return "aside"
+    return said or ("article" if tag in ARTICLE_TAGS else "")
 
 
 def _nodes(page: str) -> list[_Node]:
-    """The text nodes that are not within an element marked as no content."""
     page = _RAW.sub(" ", _HEAD.sub(" ", page))
     out: list[_Node] = []
-    stack: list[tuple[str, int, bool]] = []  # tag, number of the element, whether it is skipped
+    stack: list[tuple[str, int, str]] = []  # tag, number of the element, what it says of itself
     block = element = at = 0
-    skipped = articles = 0
-
-    def close(upto: int) -> None:
-        nonlocal skipped, articles
-        while len(stack) > upto:
-            tag, _, skip = stack.pop()
-            skipped -= skip
-            articles -= tag in ("article", "main")
 
     def add(text: str) -> None:
-        if not skipped and text.strip():
-            out.append(_Node("/".join(s[0] for s in stack), tuple(s[1] for s in stack), block, text))
+        if text.strip():
+            out.append(_Node(tuple(s[0] for s in stack), tuple(s[1] for s in stack), block, text, tuple(s[2] for s in stack)))
 
     for m in _TAG.finditer(page):
         if m.start() > at:
@@ -89,24 +104,21 @@ def _nodes(page: str) -> list[_Node]:
         if end:
             for i in range(len(stack) - 1, -1, -1):
                 if stack[i][0] == tag:
-                    close(i)
+                    del stack[i:]
                     break
         else:
             if tag in BLOCKS:  # an open paragraph ends where a block begins
                 for i in range(len(stack) - 1, -1, -1):
                     if stack[i][0] in CLOSED_BY_BLOCK:
-                        close(i)
+                        del stack[i:]
                         break
                     if stack[i][0] in BLOCKS:
                         break
-            if tag == "br" and not skipped and out and out[-1].block == block:
-                out.append(_Node(out[-1].path, out[-1].opened, block, " "))
+            if tag == "br" and out and out[-1].block == block:
+                out.append(_Node(out[-1].path, out[-1].opened, block, " ", out[-1].kinds))
             if tag not in VOID and not attributes.endswith("/"):
                 element += 1
-                skip = _marked(tag, attributes, articles > 0)
-                stack.append((tag, element, skip))
-                skipped += skip
-                articles += tag in ("article", "main")
+                stack.append((tag, element, _kind(tag, attributes, any(s[2] == "article" for s in stack))))
     if at < len(page):
         add(page[at:])
     return out
@@ -122,76 +134,94 @@ def _smoothed(values: list[float]) -> list[float]:
     return out
 
 
-def path_scores(nodes: list[_Node]) -> dict[str, float]:
-    """The fused ratio of each path: smoothed text length and punctuation for each node of the path, geometric mean."""
-    sums: dict[str, list[float]] = {}
+def _weight(kinds: tuple[str, ...]) -> float:
+    said = set(kinds)
+    return math.prod(w for kind, w in WEIGHTS.items() if kind in said)
+
+
+Path = tuple[tuple[str, ...], tuple[str, ...]]
+
+
+def path_scores(nodes: list[_Node]) -> dict[Path, float]:
+    """The fused ratio of each path and of each path that holds others.
+
+    Text length and punctuation marks for each node of the path; the geometric mean of the smoothed ratios,
+    times the weight of what the path's elements say of themselves.
+    """
+    sums: dict[Path, list[float]] = {}
     for n in nodes:
-        s = sums.setdefault(n.path, [0.0, 0.0, 0.0])
-        s[0] += len(n.text)
-        s[1] += len(_PUNCTUATION.findall(n.text))
-        s[2] += 1
-    length = _smoothed([sums[n.path][0] / sums[n.path][2] for n in nodes])
-    marks = _smoothed([sums[n.path][1] / sums[n.path][2] for n in nodes])
-    fused: dict[str, list[float]] = {}
+        length, marks = len(n.text.strip()), len(_PUNCTUATION.findall(n.text))
+        if not length:
+            continue
+        for depth in range(1, len(n.path) + 1):
+            s = sums.setdefault((n.path[:depth], n.kinds[:depth]), [0.0, 0.0, 0.0])
+            s[0] += length
+            s[1] += marks
+            s[2] += 1
+    own = [sums.get((n.path, n.kinds), (0.0, 0.0, 1.0)) for n in nodes]
+    length = _smoothed([s[0] / s[2] for s in own])
+    marks = _smoothed([s[1] / s[2] for s in own])
+    smooth: dict[Path, list[float]] = {}
     for n, a, b in zip(nodes, length, marks, strict=True):
-        fused.setdefault(n.path, []).append(math.sqrt(a * (b + 1)))
-    return {p: sum(v) / len(v) for p, v in fused.items()}
+        smooth.setdefault((n.path, n.kinds), []).append(math.sqrt(a * (b + 1)))
+    out = {}
+    for key, s in sums.items():
+        plain = math.sqrt(s[0] / s[2] * (s[1] / s[2] + 1))
+        near = smooth.get(key)
+        out[key] = (math.sqrt(plain * sum(near) / len(near)) if near else plain) * _weight(key[1])
+    return out
 
 
-def main_text(page: str | None) -> str:
-    nodes = _nodes(page or "")
-    if not nodes:
-        return ""
+def _held(n: _Node) -> list[Path]:
+    """The paths around a node that speak for it: from the innermost element that says of itself that it is the article, if nothing within says otherwise."""
+    for depth in range(len(n.path), 0, -1):
+        if n.kinds[depth - 1] in ("aside", "never"):
+            return []
+        if n.kinds[depth - 1] == "article":
+            return [(n.path[:depth], n.kinds[:depth])]
+    return []
+
+
+def content(nodes: list[_Node]) -> list[_Node]:
+    """The nodes that belong to the main text."""
     scores = path_scores(nodes)
-    mean = sum(scores[n.path] for n in nodes) / len(nodes)
-    content = [n for n in nodes if scores[n.path] >= THRESHOLD * mean]
-    total = sum(len(n.text) for n in content)
-    held: dict[int, tuple[int, int]] = {}
-    for n in content:
-        for depth, e in enumerate(n.opened):
-            held[e] = depth, held.get(e, (0, 0))[1] + len(n.text)
-    enough = [(depth, e) for e, (depth, size) in held.items() if size >= ARTICLE_SHARE * total]
-    if enough:
-        article = max(enough)[1]
-        around = next(n for n in content if article in n.opened)
-        if not {"article", "main"} & set(around.path.split("/")[: around.opened.index(article) + 1]):
-            whole = [(depth, e) for e, (depth, size) in held.items() if size == total]
-            if not whole:  # no element holds all content
-                return _lines(nodes)
-            article = max(whole)[1]
-        if len(content) > 1 or "article" not in content[0].path and "main" not in content[0].path:
-            nodes = _within(nodes, article)
-        else:  # a single content node: its article is the element of that name around it
-            tags = content[0].path.split("/")
-            nodes = _within(nodes, content[0].opened[max(i for i, t in enumerate(tags) if t in ("article", "main"))] if {"article", "main"} & set(tags) else article)
-    return _lines(nodes)
-
-
-def _lines(nodes: list[_Node]) -> str:
+    size = [len(n.text.strip()) for n in nodes]
+    if not sum(size):
+        return []
+    own = [scores.get((n.path, n.kinds), 0.0) for n in nodes]
+    # The mean over the text, each part by its own score, so that much text with little score counts for little.
+    typical = sum(s * s * k for s, k in zip(own, size, strict=True)) / sum(s * k for s, k in zip(own, size, strict=True))
+    least = THRESHOLD * typical
+    passing = [s >= least for s in own]
+    found = [i for i, p in enumerate(passing) if p and size[i]]
+    if not found:
+        return []
+    around = set(nodes[found[0]].opened).intersection(*(nodes[i].opened for i in found))  # the elements that hold all content
+    out = []
+    for i, n in enumerate(nodes):
+        if not passing[i]:
+            inside = around <= set(n.opened) and not set(n.kinds) & {"aside", "never"}
+            between = inside and found[0] < i < found[-1]
+            heading = inside and i < found[0] and all(HEADINGS & set(m.path) for m in nodes[i : found[0]])
+            if not (between or heading or any(scores[p] >= least for p in _held(n))):
+                continue
+        out.append(n)
+    return out
+
+
+def main_text(page: str | None) -> str:
     blocks: dict[int, list[str]] = {}
-    for n in nodes:
+    for n in content(_nodes(page or "")):
         blocks.setdefault(n.block, []).append(n.text)
     lines = (" ".join(html.unescape("".join(b)).split()) for b in blocks.values())
     return "\n".join(x for x in lines if x)
 
 
-def _within(nodes: list[_Node], element: int) -> list[_Node]:
-    """The nodes within an element, widened to the article or main element around it if there is one."""
-    for n in nodes:
-        if element in n.opened:
-            tags = n.path.split("/")
-            upto = n.opened.index(element)
-            around = [n.opened[i] for i in range(upto + 1) if tags[i] in ("article", "main")]
-            inner = tags[upto] in ("p", "b", "i", "em", "strong", "span", "a", "h1", "h2", "h3", "li", "td")
-            element = around[-1] if around else n.opened[upto - 1] if inner and upto else element
-            break
-    return [n for n in nodes if element in n.opened]
-
-
 def extract(pages: DataFrame, html_col: str = "html", keep: tuple[str, ...] = ("page_id",)) -> DataFrame:
     """``keep``, text and n_chars for every page; null and empty html give empty text.
 
-    Columns named text or n_chars in the input are replaced. Repeated rows give repeated rows.
+    Columns named text or n_chars in the input are replaced. Repeated rows give repeated rows, an empty table gives an
+    empty one, and pages are read whole, however long. Paths whose scores are equal share their fate.
     """
     kept = [c for c in keep if c not in ("text", "n_chars")]
 
