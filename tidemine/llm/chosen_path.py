@@ -251,7 +251,7 @@ def _candidate_links(sets: DataFrame, similarity: float, bucket_sets: int) -> Da
                 for piece in range(0, len(active), 40_000):
                     i = active[piece : piece + 40_000]
                     j = i + d
-                    fit = (within[i] | (blk[i] != blk[j])) & (np.minimum(n[i], n[j]) >= similarity * np.maximum(n[i], n[j]) - 1e-9) & (node[i] != node[j])
+                    fit = (np.minimum(n[i], n[j]) >= similarity * np.maximum(n[i], n[j]) - 1e-9) & (node[i] != node[j])
                     i, j = i[fit], j[fit]
                     if not len(i):
                         continue
@@ -262,8 +262,13 @@ def _candidate_links(sets: DataFrame, similarity: float, bucket_sets: int) -> Da
                     left.append(i[fit])
                     right.append(j[fit])
             if left:
-                root = _roots(len(frame), np.concatenate(left), np.concatenate(right))
-                moved = np.flatnonzero(root != np.arange(len(frame)))
+                left, right = np.concatenate(left), np.concatenate(right)
+                # Links within a block are told by the block's own group: a pair of blocks adds what ties their components.
+                own = blk[left] == blk[right]
+                inner = _roots(len(frame), left[own], right[own])
+                root = _roots(len(frame), inner[left], inner[right])
+                at = np.arange(len(frame))
+                moved = np.flatnonzero((root != at) & (within | (inner == at)))
                 yield pa.RecordBatch.from_arrays([pa.array(node[moved]), pa.array(node[root[moved]])], ["a", "b"])
 
     links = rows.select(*_GROUP, "blk", "node", "n", "sketch").mapInArrow(kernel, "a bigint, b bigint").where("a <> b")
