@@ -266,8 +266,8 @@ def _candidate_links(sets: DataFrame, similarity: float, bucket_sets: int) -> Da
                 # Links within a block are told by the block's own group: a pair of blocks adds what ties their components.
                 own = blk[left] == blk[right]
                 inner = _roots(len(frame), left[own], right[own])
-                root = _roots(len(frame), inner[left], inner[right])
                 at = np.arange(len(frame))
+                root = np.where(within, inner, _roots(len(frame), inner[left], inner[right]))
                 moved = np.flatnonzero((root != at) & (within | (inner == at)))
                 yield pa.RecordBatch.from_arrays([pa.array(node[moved]), pa.array(node[root[moved]])], ["a", "b"])
 
