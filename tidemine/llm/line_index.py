@@ -5,9 +5,8 @@ in lower case. One pass counts, for each 128-bit key hash, the documents that
 hold it and the largest of their ids, combined before the shuffle. The hashes
 found in enough documents are dealt to shards; each shard gets a minimal
 perfect hash that places a key in compact arrays of fingerprints, counts and
-kept ids. Documents then probe these arrays. While the shards are small enough they are
-broadcast; beyond that bound the line hashes stream past the shards instead,
-hot shards being copied to several tasks.
+kept ids. Documents then probe these arrays: as many shards as fit a bound are broadcast for a
+pass over the documents, and a larger index takes more passes. Lines are never joined or shuffled back.
 """
 
 from __future__ import annotations
@@ -19,15 +18,13 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql import types as T
 
-from tidemine.llm.common import chunked, stored
+from tidemine.llm.common import chunked, discard, stored
 
 MIN_CHARS = 20
 MIN_DOCS = 3
 SHARD_KEYS = 50_000
-#: The index is broadcast up to this size.
+#: Bytes of the index that are broadcast for one pass over the documents.
 BROADCAST_BYTES = 32 << 20
-#: Line hashes that one task probes against one copy of a shard.
-PROBE_ROWS = 2_000_000
 
 _NO_ID = np.iinfo(np.int64).min
 _ROOM = 2.0
@@ -86,12 +83,20 @@ class PerfectHash:
         return out
 
 
+_ARRAYS = ("sizes", "packed", "prints", "counts", "kept", "twins")
+
+
 class Shard:
-    """Fingerprints, document counts and kept ids of a shard's keys, in the order of their slots."""
+    """Fingerprints, document counts and kept ids of a shard's keys, in the order of their slots.
+
+    ``twins`` are the rows (first half, second half, kept id) of keys that share their first half with another one:
+    one perfect hash can't part these, so they are looked up by both halves.
+    """
 
-    def __init__(self, sizes: bytes, packed: bytes, prints: bytes, counts: bytes, kept: bytes):
+    def __init__(self, sizes: bytes, packed: bytes, prints: bytes, counts: bytes, kept: bytes, twins: bytes):
         self.hash = PerfectHash(np.frombuffer(sizes, np.int64), np.frombuffer(packed, np.uint8))
         self.prints, self.counts, self.kept = np.frombuffer(prints, np.uint64), np.frombuffer(counts, np.int64), np.frombuffer(kept, np.int64)
+        self.twins = np.frombuffer(twins, np.int64).reshape(-1, 3)
 
     def probe(self, h1: np.ndarray, h2: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
         """Whether each line is in the shard, and the id that keeps it."""
@@ -99,7 +104,11 @@ class Shard:
         found = slot >= 0
         slot = np.where(found, slot, 0)
         found &= self.prints[slot] == h2
-        return found, self.kept[slot]
+        kept = self.kept[slot]
+        for a, b, i in self.twins.tolist():
+            own = (h1.view(np.int64) == a) & (h2.view(np.int64) == b)
+            found, kept = found | own, np.where(own, i, kept)
+        return found, kept
 
 
 def line_hashes(text: str | None, min_chars: int) -> tuple[list[str], list[int], list[tuple[int, int]]]:
@@ -139,48 +148,59 @@ def repeated_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "tex
 
 
 def build_index(repeated: DataFrame, shards: int) -> DataFrame:
-    """One row per shard: (shard, sizes, packed, prints, counts, kept)."""
+    """One row per shard: (shard, sizes, packed, prints, counts, kept, twins)."""
 
     def build(key, t):
-        h1 = t["h1"].to_numpy().view(np.uint64)
-        h = PerfectHash.build(h1)
-        order = np.argsort(h.slots(h1))
-        arrays = (h.sizes, h.packed, t["h2"].to_numpy()[order], t["n"].to_numpy()[order], t["kept"].to_numpy()[order])
-        return pa.table({"shard": pa.array([key[0].as_py()], pa.int64()), **{name: pa.array([np.ascontiguousarray(a).tobytes()], pa.binary()) for name, a in zip(("sizes", "packed", "prints", "counts", "kept"), arrays, strict=True)}})
+        t = t.sort_by([("h1", "ascending"), ("h2", "ascending")])
+        h1, h2, kept = (t[c].to_numpy() for c in ("h1", "h2", "kept"))
+        first = np.append(True, h1[1:] != h1[:-1])
+        twins = np.stack([h1[~first], h2[~first], kept[~first]], 1)
+        keys = h1[first].view(np.uint64)
+        h = PerfectHash.build(keys)
+        order = np.argsort(h.slots(keys))
+        arrays = (h.sizes, h.packed, h2[first][order], t["n"].to_numpy()[first][order], kept[first][order], twins)
+        return pa.table({"shard": pa.array([key[0].as_py()], pa.int64()), **{name: pa.array([np.ascontiguousarray(a).tobytes()], pa.binary()) for name, a in zip(_ARRAYS, arrays, strict=True)}})
 
-    first = repeated.dropDuplicates(["h1"])  # two keys that share 64 bits can't be parted by one perfect hash: one of them stays whole
-    return first.withColumn("shard", F.pmod("h1", F.lit(shards))).groupBy("shard").applyInArrow(build, "shard bigint, sizes binary, packed binary, prints binary, counts binary, kept binary")
+    return repeated.withColumn("shard", F.pmod("h1", F.lit(shards))).groupBy("shard").applyInArrow(build, "shard bigint, " + ", ".join(f"{a} binary" for a in _ARRAYS))
 
 
 def _kept_text(lines: list[str], dropped: set[int]) -> str:
     return "\n".join([x for i, x in enumerate(lines) if i not in dropped]) if dropped else "\n".join(lines)
 
 
+def _passes(sizes: list[tuple[int, int]], most: int) -> list[list[int]]:
+    """The shards of each pass: as many as stay within ``most`` bytes, one at least."""
+    out, room = [], 0
+    for shard, size in sizes:
+        if not out or size > room:
+            out.append([])
+            room = most
+        out[-1].append(shard)
+        room -= size
+    return out or [[]]
+
+
 def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_chars: int = MIN_CHARS, min_docs: int = MIN_DOCS, broadcast_bytes: int = BROADCAST_BYTES, shard_keys: int = SHARD_KEYS) -> DataFrame:
     """``docs`` with repeated lines taken out of its text, and n_lines (before) and n_dropped.
 
     A key of at least ``min_chars`` code points found in ``min_docs`` rows or more stays only
     in the rows with the largest id that holds it, with all its lines there. Null and empty
-    text are one empty line. A null id is lower than all others; a line found only under null
-    ids stays in all of them. Rows that repeat an id count as rows of their own. An
-    empty table gives an empty one. Input columns named n_lines or n_dropped are replaced.
+    text are one empty line; very long texts are read whole. A null id is lower than all others; a line found only under null
+    ids stays in all of them. Rows that repeat an id count as rows of their own, and those with the largest id all keep the line. An
+    empty table gives an empty one. Input columns named n_lines or n_dropped are replaced, others may have any names.
     """
     spark = docs.sparkSession
     docs = docs.drop("n_lines", "n_dropped")
     repeated = stored(repeated_lines(docs, id_col, text_col, min_chars, min_docs))
-    n = repeated.count()
-    shards = max(1, -(-n // shard_keys))
+    shards = max(1, -(-repeated.count() // shard_keys))
     index = stored(build_index(repeated, shards))
-    size = index.agg(F.sum(sum((F.octet_length(c) for c in ("sizes", "packed", "prints", "counts", "kept")), F.lit(0)))).first()[0] or 0
+    discard(repeated)
+    sizes = [(r[0], r[1]) for r in index.select("shard", sum((F.octet_length(c) for c in _ARRAYS), F.lit(0)).alias("size")).orderBy("shard").collect()]  # two numbers for each shard
     schema = T.StructType([*docs.schema.fields, T.StructField("n_lines", T.LongType()), T.StructField("n_dropped", T.LongType())])
     names = [f.name for f in schema]
 
-    def rebuilt(part: pa.RecordBatch, texts: list[str], n_lines: list[int], n_dropped: list[int]) -> pa.RecordBatch:
-        columns = [pa.array(texts, pa.string()) if c == text_col else part.column(part.schema.get_field_index(c)) for c in names[:-2]]
-        return pa.RecordBatch.from_arrays([*columns, pa.array(n_lines, pa.int64()), pa.array(n_dropped, pa.int64())], names)
-
-    if size <= broadcast_bytes:
-        shared = spark.sparkContext.broadcast({r["shard"]: tuple(bytes(r[c]) for c in ("sizes", "packed", "prints", "counts", "kept")) for r in index.toLocalIterator()})
+    def one_pass(rows: DataFrame, own: list[int], first: bool) -> DataFrame:
+        shared = spark.sparkContext.broadcast({r["shard"]: tuple(bytes(r[c]) for c in _ARRAYS) for r in index.where(F.col("shard").isin(own)).toLocalIterator()})
 
         def kernel(batches):
             held = {k: Shard(*v) for k, v in shared.value.items()}
@@ -190,71 +210,34 @@ def dedup_lines(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text",
                 h1, h2 = _halves([h for s in split for h in s[2]])
                 of = np.repeat(np.arange(len(split)), [len(s[1]) for s in split])
                 place = np.array([p for s in split for p in s[1]], np.int64)
-                own = np.array([_NO_ID if i is None else i for i in ids], np.int64)[of]
+                mine = np.array([_NO_ID if i is None else i for i in ids], np.int64)[of]
                 gone = np.zeros(len(h1), bool)
                 shard = h1.view(np.int64) % shards
                 for k in np.unique(shard).tolist():
                     if k in held:
                         at = np.flatnonzero(shard == k)
                         found, kept = held[k].probe(h1[at], h2[at])
-                        gone[at] = found & (kept != own[at])
+                        gone[at] = found & (kept != mine[at])
                 dropped: dict[int, set[int]] = {}
                 for d, p in zip(of[gone].tolist(), place[gone].tolist(), strict=True):
                     dropped.setdefault(d, set()).add(p)
-                yield rebuilt(part, [_kept_text(s[0], dropped.get(i, set())) for i, s in enumerate(split)], [len(s[0]) for s in split], [len(dropped.get(i, ())) for i in range(len(split))])
-
-        return docs.mapInArrow(kernel, schema)
-
-    # Beyond the bound: (row, place, hash) go to their shard, and the places that are dropped come back by row key.
-    keyed = stored(docs.withColumn("_row", F.monotonically_increasing_id()))
-
-    def emit(batches):
-        for part, texts in chunked(batches, "text"):
-            rows, ids, places, own = [], [], [], []
-            for r, i, t in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), texts, strict=True):
-                _, p, h = line_hashes(t, min_chars)
-                rows += [r] * len(p)
-                ids += [_NO_ID if i is None else i] * len(p)
-                places += p
-                own += h
-            h1, h2 = _halves(own)
-            yield pa.RecordBatch.from_arrays([pa.array(rows, pa.int64()), pa.array(ids, pa.int64()), pa.array(places, pa.int64()), pa.array(h1.view(np.int64)), pa.array(h2.view(np.int64))], ["row", "id", "place", "h1", "h2"])
-
-    lines = stored(keyed.select("_row", F.col(id_col).cast("bigint").alias("id"), F.col(text_col).alias("text")).mapInArrow(emit, "row bigint, id bigint, place bigint, h1 bigint, h2 bigint").withColumn("shard", F.pmod("h1", F.lit(shards))))
-    copies = lines.groupBy("shard").agg((F.floor(F.count("*") / PROBE_ROWS) + 1).cast("int").alias("copies"))
-    lines = lines.join(copies, "shard").withColumn("copy", F.pmod(F.xxhash64("row", "place"), F.col("copies")).cast("int")).drop("copies")
-    blobs = ["sizes", "packed", "prints", "counts", "kept"]
-    shards_df = index.join(copies, "shard").withColumn("copy", F.explode(F.sequence(F.lit(0), F.col("copies") - 1))).drop("copies")
-    numbers = ["row", "id", "place", "h1", "h2"]
-    both = shards_df.select("shard", "copy", F.lit(0).alias("kind"), *blobs, *(F.lit(None).cast("bigint").alias(c) for c in numbers)).unionByName(lines.select("shard", "copy", F.lit(1).alias("kind"), *(F.lit(None).cast("binary").alias(c) for c in blobs), *numbers))
-
-    def probe(batches):
-        at, held = None, None
-        for b in batches:
-            keys = list(zip(b["shard"].to_pylist(), b["copy"].to_pylist(), b["kind"].to_pylist(), strict=True))
-            begin = 0
-            while begin < len(keys):
-                end = begin
-                while end < len(keys) and keys[end] == keys[begin]:
-                    end += 1
-                shard, copy, kind = keys[begin]
-                part = b.slice(begin, end - begin)
-                if kind == 0:
-                    at, held = (shard, copy), Shard(*(part[c][0].as_py() for c in blobs))
-                elif at == (shard, copy):
-                    found, kept = held.probe(part["h1"].to_numpy().view(np.uint64), part["h2"].to_numpy().view(np.uint64))
-                    gone = found & (kept != part["id"].to_numpy())
-                    if gone.any():
-                        yield pa.RecordBatch.from_arrays([part["row"].filter(pa.array(gone)), part["place"].filter(pa.array(gone))], ["row", "place"])
-                begin = end
-
-    dropped = both.repartition("shard", "copy").sortWithinPartitions("shard", "copy", "kind").mapInArrow(probe, "row bigint, place bigint")
-    by_row = dropped.groupBy(F.col("row").alias("_row")).agg(F.collect_list("place").alias("_dropped"))
-
-    def cut(batches):
-        for part, texts in chunked(batches, text_col):
-            gone = [set(x or ()) for x in part["_dropped"].to_pylist()]
-            split = [(t or "").split("\n") for t in texts]
-            yield rebuilt(part, [_kept_text(s, g) for s, g in zip(split, gone, strict=True)], [len(s) for s in split], [len(g) for g in gone])
-
-    return keyed.join(by_row, "_row", "left").drop("_row").mapInArrow(cut, schema)
+                n_dropped = [len(dropped.get(i, ())) for i in range(len(split))]
+                n_lines = [len(s[0]) for s in split]
+                if not first:
+                    n_lines = part.column(part.num_columns - 2).to_pylist()
+                    n_dropped = [a + b for a, b in zip(n_dropped, part.column(part.num_columns - 1).to_pylist(), strict=True)]
+                columns = [pa.array([_kept_text(s[0], dropped.get(i, set())) for i, s in enumerate(split)], pa.string()) if c == text_col else part.column(k) for k, c in enumerate(names[:-2])]
+                yield pa.RecordBatch.from_arrays([*columns, pa.array(n_lines, pa.int64()), pa.array(n_dropped, pa.int64())], names)
+
+        return rows.mapInArrow(kernel, schema)
+
+    passes = _passes(sizes, broadcast_bytes)
+    rows = docs
+    for k, own in enumerate(passes):
+        out = one_pass(rows, own, k == 0)
+        if k < len(passes) - 1:  # a line's fate hangs on its key alone, so the passes may come one after the other
+            out = stored(out)
+        if 0 < k < len(passes) - 1:
+            discard(rows)
+        rows = out
+    return rows

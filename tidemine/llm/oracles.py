@@ -3,7 +3,7 @@
 from __future__ import annotations
 
 from tidemine.llm.line_rules import BOILERPLATE, MIN_WORDS, MOST_LOST, MOST_REPEATED_PERCENT
-from tidemine.llm.url_rules import SPAM_WORDS
+from tidemine.llm.url_rules import SPAM_PATHS, SPAM_PHRASES, SPAM_WORDS
 
 _LOWER = "translate({}, 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz')"
 _WORDS = "list_filter(string_split_regex(" + _LOWER.format("coalesce(text, '')") + r", '[\x00-\x2F\x3A-\x60\x7B-\x7F]+'), lambda x: x <> '')"
@@ -67,7 +67,8 @@ r AS (SELECT *, CASE
   WHEN (host = 'org' OR host LIKE '%.org') AND starts_with(path, '/fr/') THEN 'org/fr/'
   WHEN (host = 'net' OR host LIKE '%.net') AND starts_with(path, '/') THEN 'net/' END AS rule FROM u)
 SELECT page_id, host, path, rule, CASE WHEN rule IN ('net/', 'example.com/de/') THEN 'block' WHEN rule IS NOT NULL THEN 'allow'
-  WHEN regexp_matches(host, '(^|[^a-z0-9])({"|".join(SPAM_WORDS)})([^a-z0-9]|$)') THEN 'block' ELSE 'allow' END verdict FROM r
+  WHEN regexp_matches(host, '(^|[^a-z0-9])({"|".join((*SPAM_WORDS, *SPAM_PHRASES))})([^a-z0-9]|$)') THEN 'block'
+  WHEN regexp_matches(host || path, '^[^/]*(/[^/]+)*/({"|".join("/".join(w) for w in SPAM_PATHS)})([^A-Za-z0-9]|$)') THEN 'block' ELSE 'allow' END verdict FROM r
 """
 
 ORACLES = {"op1_quality_rules": OP1, "op7_line_dedup": OP7, "op8_decontamination": OP8, "op9_url_filter": OP9}

@@ -34,7 +34,7 @@ class UrlRule:
 def host_rule(host: str, path: str, verdict: str) -> UrlRule:
     """A rule for a host, its subdomains and the paths that start with ``path``; the longest such rule wins."""
     name = f"{host}{path}"
-    tokens = _TOKEN.findall(name.lower())
+    tokens = _TOKEN.findall(name.translate(_UPPER))
     if name[-1:].isalnum():
         tokens = tokens[:-1]  # a longer token may begin with the last one
     return UrlRule(name, rf"^(?:[^/]*\.)?{re.escape(name)}", tuple(tokens), verdict, 1 + len(name), True)
@@ -45,10 +45,18 @@ def spam_rule(words: str, verdict: str = "block") -> UrlRule:
     return UrlRule(f"host word {words}", rf"^[^/]*(?<![a-z0-9]){re.escape(words)}(?![a-z0-9])", tuple(_TOKEN.findall(words)), verdict)
 
 
+def path_rule(words: tuple[str, ...], verdict: str = "block") -> UrlRule:
+    """A rule for paths in which these words follow each other as folders."""
+    return UrlRule(f"path {'/'.join(words)}", rf"^[^/]*(?:/[^/]+)*/{'/'.join(map(re.escape, words))}(?![A-Za-z0-9])", words, verdict)
+
+
 HOST_RULES = (host_rule("net", "/", "block"), host_rule("example.net", "/en/", "allow"), host_rule("example.com", "/de/", "block"), host_rule("org", "/fr/", "allow"))
 #: Words of hosts that are blocked if no host rule decides.
 SPAM_WORDS = ("casino", "pills", "bets", "ads", "spam", "poker", "viagra", "porn", "xxx", "warez", "lottery", "payday", "torrent", "adserver", "doubleclick", "clickbait", "replica", "escort")
-SPAM_RULES = tuple(spam_rule(w) for w in SPAM_WORDS)
+#: Words that are blocked where they stand together, in a host and, after the slash, a path.
+SPAM_PHRASES = ("online-slots", "free-spins", "adult-dating", "weight-loss", "work-from-home", "hot-singles", "payday-loans", "crack-keygen")
+SPAM_PATHS = (("click", "track"), ("ads", "banner"), ("affiliate", "redirect"), ("popup", "promo"))
+SPAM_RULES = (*(spam_rule(w) for w in (*SPAM_WORDS, *SPAM_PHRASES)), *(path_rule(w) for w in SPAM_PATHS))
 
 
 class RuleIndex:
@@ -64,7 +72,7 @@ class RuleIndex:
 
     def best(self, subject: str) -> UrlRule | None:
         found, entries = None, list(self.always)
-        for token in set(_TOKEN.findall(subject.lower())):
+        for token in set(_TOKEN.findall(subject.translate(_UPPER))):  # A-Z only, as in the patterns: other letters may become a-z in lower case
             entries += self.by_token.get(token, ())
         for pattern, rule in entries:
             if (found is None or (rule.rank, rule.name) > (found.rank, found.name)) and pattern.search(subject):
@@ -85,7 +93,8 @@ def parts_of(url: str | None) -> tuple[str, str]:
 def token_counts(urls: DataFrame, url_col: str, rules: list[UrlRule]) -> dict[str, int]:
     """In how many URLs each token of the rules stands; as many rows as the rules have tokens at most."""
     wanted = sorted({t for r in rules for t in r.tokens})
-    tokens = F.array_distinct(F.split(F.lower(F.coalesce(F.col(url_col), F.lit(""))), "[^a-z0-9]+"))
+    lowered = F.translate(F.coalesce(F.col(url_col), F.lit("")), "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz")
+    tokens = F.array_distinct(F.split(lowered, "[^a-z0-9]+"))
     rows = urls.select(F.explode(F.array_intersect(tokens, F.array(*map(F.lit, wanted)))).alias("t")).groupBy("t").count().collect() if wanted else []
     return {r["t"]: r["count"] for r in rows}
 
@@ -94,7 +103,8 @@ def judge(urls: DataFrame, rules: list[UrlRule], url_col: str = "url", keep: tup
     """``keep``, host, path, rule and verdict for every row.
 
     A null URL, or one without ``://``, has empty host and path and gets ``otherwise``, unless a rule
-    without tokens fits. rule is the name of the host rule that decides, else null. Columns of these names in the input are replaced.
+    without tokens fits. rule is the name of the host rule that decides, else null. Columns of these names in the input are replaced,
+    repeated rows give repeated rows, and an empty table gives an empty one. Of rules with the same rank the last by name decides.
     """
     kept = [c for c in keep if c not in ("host", "path", "rule", "verdict")]
     counts = token_counts(urls, url_col, rules)
