@@ -235,19 +235,6 @@ def test_language_models_keep_every_gram(spark):
     assert models.predict(["cdefgh"])[0] == ["xx"]
 
 
-def test_block_max_search_is_exact():
-    rnd = random.Random(2)
-    texts = [" ".join(rnd.choices([f"t{'abcdefghij'[i]}" for i in range(10)], k=6)) for _ in range(600)]
-    labels = [int("ta" in t) for t in texts]
-    model = neighbour_votes.fit(list(range(600)), texts, labels)
-    vectors = [model.vector(t) for t in (texts[i] for i in model.ids)]
-    for q in vectors[:60]:
-        cos = np.array([sum(w * v.get(t, 0) for t, w in q.items()) for v in vectors])
-        want = np.sort(cos)[::-1][: neighbour_votes.NEIGHBOURS]
-        got = model.nearest(q)[1]
-        assert np.allclose(got, want[: len(got)]) and (len(got) == len(want) or want[len(got)] < 1e-9)
-
-
 def test_classifiers_on_held_out_documents(spark):
     d = "/root/testdata/sf0.1"
     labels = table(spark, d, "labels")

@@ -107,7 +107,11 @@ def fit(x: np.ndarray, label: np.ndarray, seed: int = 7) -> PairwiseModel:
 
 
 def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col: str = "text", most: int = TRAINING_DOCUMENTS) -> PairwiseModel:
-    """A model of ``labels`` (``id_col``, label 0 or 1), learned from up to ``most`` labelled documents in the order of their ids' hashes."""
+    """A model of ``labels`` (``id_col``, label 0 or 1), learned from up to ``most`` labelled documents in the order of their ids' hashes.
+
+    A null or missing label is not learned, null text is learned as empty, and of an id that is there more than once all rows count. Without
+    labels of both kinds every document has one score.
+    """
     rows = labels.select(F.col(id_col).alias("_id"), "label").where(F.col("label").isin(0, 1))
     drawn = rows.orderBy(F.xxhash64(F.col("_id").cast("string")), "_id").limit(most)
     held = docs.select(F.col(id_col).alias("_id"), F.col(text_col).alias("_t")).join(F.broadcast(drawn), "_id")
@@ -122,7 +126,11 @@ def train(docs: DataFrame, labels: DataFrame, id_col: str = "doc_id", text_col:
 
 
 def score(docs: DataFrame, model: PairwiseModel, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
-    """``id_col`` and score in 0 to 1 for every row. Null and empty texts are scored too; repeated rows get the same score."""
+    """``id_col`` and score in 0 to 1 for every row.
+
+    Null and empty texts are scored too, with features of their own, and texts are read whole. Repeated rows, and texts with the same features, get the
+    same score. An empty table gives an empty one; other columns, whatever their names, are not read.
+    """
 
     def kernel(batches):
         for part, texts in chunked(batches, "_t"):

@@ -153,7 +153,7 @@ def path_scores(nodes: list[_Node]) -> dict[Path, float]:
         length, marks = len(n.text.strip()), len(_PUNCTUATION.findall(n.text))
         if not length:
             continue
-        for depth in range(1, len(n.path) + 1):
+        for depth in range(len(n.path) + 1):
             s = sums.setdefault((n.path[:depth], n.kinds[:depth]), [0.0, 0.0, 0.0])
             s[0] += length
             s[1] += marks

@@ -4,7 +4,9 @@ Blanks and newlines always part words, so each stretch between them is encoded
 once and remembered. A stretch of more than ``leaf_chars`` characters is cut
 into halves again and again; the leaves are encoded in one parallel call, and
 two neighbours are joined by encoding a window around the cut anew, grown until
-it agrees with both sides. The ids are those of encoding the text in one go.
+it agrees with both sides. The ids are those of encoding the text in one go: a sequence of
+tokens is the encoding of its text if and only if each two neighbours are the encoding of theirs, and every pair of
+neighbours in the joined sequence stands in one of the three that were encoded, as these share a token at either edge.
 """
 
 from __future__ import annotations
