@@ -3,8 +3,9 @@
 Every word of the labelled examples is a term, and so are word beginnings that set the labelled
 classes apart; terms that do not count for less, but none is left out. The
 examples are filed in an inverted index, alike ones next to each other, whose lists are cut into blocks with the
-largest weight of each; the lists of the most frequent terms are kept as rows of a matrix, by which many queries are multiplied at once. A query evaluates the blocks with the highest upper bounds first and leaves out those whose
-bound is below the k-th cosine, so the neighbours are exact. They vote by their cosine, and a logistic
+largest weight of each; the lists of the most frequent terms are kept as rows of a matrix, by which many queries are multiplied at once, and short
+lists are read as they are. A query evaluates only the blocks whose upper
+bound reaches the k-th largest sum so far, so the neighbours are exact. They vote by their cosine, and a logistic
 curve fitted on the examples themselves, each left out of its own vote, makes a score of it.
 """
 
@@ -30,10 +31,10 @@ NEIGHBOURS = 15
 BLOCK = 64
 #: A term in more than this part of the examples has its list in the matrix.
 FREQUENT = 1 / 16
+#: Lists up to this length are evaluated outright.
+SHORT = 320
 #: Queries that the matrix takes at once.
 QUERIES = 64
-#: Blocks that are evaluated before the others are held against their k-th cosine.
-FIRST_BLOCKS = 8
 #: Lengths of the word beginnings that are terms too.
 BEGINNINGS = (4, 5, 6)
 #: Share of a term's examples that must be labelled 1 for it to set the classes apart.
@@ -51,17 +52,20 @@ def terms_of(word: str) -> list[str]:
 
 
 class _Vocabulary(dict):
-    """Term numbers of a word, remembered."""
+    """A word's own term number, or -1, remembered; ``beginnings`` has the numbers of other terms of words met so far."""
 
     def __init__(self, numbers: dict[str, int]):
         super().__init__()
         self.numbers = numbers
+        self.beginnings: dict[str, tuple[int, ...]] = {}
 
-    def __missing__(self, word: str) -> tuple[int, ...]:
-        found = tuple(self.numbers[t] for t in terms_of(word) if t in self.numbers)
+    def __missing__(self, word: str) -> int:
         if len(self) > 500_000:
             self.clear()
-        self[word] = found
+            self.beginnings.clear()
+        if more := tuple(self.numbers[t] for t in terms_of(word)[1:] if t in self.numbers):
+            self.beginnings[word] = more
+        self[word] = found = self.numbers.get(word, -1)
         return found
 
 
@@ -133,7 +137,7 @@ def _ranges(begin: np.ndarray, end: np.ndarray) -> tuple[np.ndarray, np.ndarray]
     """The numbers of all ranges, and which range each is of."""
     width = end - begin
     of = np.repeat(np.arange(len(begin)), width)
-    return np.arange(len(of)) - np.repeat(np.cumsum(width) - width, width) + begin[of], of
+    return np.arange(len(of)) + (begin - np.cumsum(width) + width)[of], of
 
 
 Vector = tuple[np.ndarray, np.ndarray]
@@ -147,12 +151,13 @@ class NeighbourModel:
     ids: np.ndarray
     labels: np.ndarray
     #: Postings sorted by term and example, and where each term's begin.
-    example: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int32))
-    value: np.ndarray = field(default_factory=lambda: np.zeros(0, np.float32))
+    list_begin: np.ndarray = field(default_factory=lambda: np.zeros(1, np.int64))
+    example: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))
+    value: np.ndarray = field(default_factory=lambda: np.zeros(0))
     #: Blocks of the postings: where each begins, its number among the blocks of examples, its largest weight, and where each term's begin.
     block_begin: np.ndarray = field(default_factory=lambda: np.zeros(1, np.int64))
-    block: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int32))
-    top: np.ndarray = field(default_factory=lambda: np.zeros(0, np.float32))
+    block: np.ndarray = field(default_factory=lambda: np.zeros(0, np.int64))
+    top: np.ndarray = field(default_factory=lambda: np.zeros(0))
     term_begin: np.ndarray = field(default_factory=lambda: np.zeros(1, np.int64))
     #: The frequent terms' lists, a row for each, and each term's row or -1.
     matrix: np.ndarray = field(default_factory=lambda: np.zeros((0, 0), np.float32))
@@ -173,12 +178,13 @@ class NeighbourModel:
         """The known terms of these words and their TF-IDF weights, of length 1."""
         if self._vocabulary is None:
             self._vocabulary = _Vocabulary(self.numbers)
-        found = list(map(self._vocabulary.__getitem__, words))
-        terms = np.fromiter((t for f in found for t in f), np.int64)
-        counts = np.repeat(np.fromiter(words.values(), np.float64, len(words)), [len(f) for f in found])
-        if len(terms) > len(words):  # a beginning may come from several words
-            terms, of = np.unique(terms, return_inverse=True)
-            counts = np.bincount(of, counts, len(terms))
+        known = self._vocabulary
+        terms, counts = np.fromiter(map(known.__getitem__, words), np.int64, len(words)), np.fromiter(words.values(), np.float64, len(words))
+        terms, counts = terms[terms >= 0], counts[terms >= 0]
+        if more := [(t, words[w]) for w in known.beginnings.keys() & words.keys() for t in known.beginnings[w]]:
+            own, n = np.array(more).T  # a beginning may come from several words
+            own, of = np.unique(own, return_inverse=True)
+            terms, counts = np.concatenate([terms, own]), np.concatenate([counts, np.bincount(of, n, len(own))])
         weights = (1 + np.log(counts)) * self.weight[terms]
         length = math.sqrt(float(weights @ weights))
         return (terms, weights / length) if length else (terms[:0], weights[:0])
@@ -201,11 +207,12 @@ class NeighbourModel:
         term, example, value = term[~into], example[~into], value[~into]
         by = np.lexsort((example, term))
         term, example, value = term[by], example[by], value[by]
+        self.list_begin = np.searchsorted(term, np.arange(len(self.numbers) + 1))
         spot = term * self.blocks + example // BLOCK
         begin = np.flatnonzero(np.append(True, spot[1:] != spot[:-1])) if len(spot) else np.zeros(0, np.int64)
-        self.example, self.value = example.astype(np.int32), value.astype(np.float32)
-        self.block, self.block_begin = (spot[begin] % self.blocks).astype(np.int32), np.append(begin, len(spot))
-        self.top = np.maximum.reduceat(self.value, begin) if len(begin) else np.zeros(0, np.float32)
+        self.example, self.value = example, value
+        self.block, self.block_begin = spot[begin] % self.blocks, np.append(begin, len(spot))
+        self.top = np.maximum.reduceat(self.value, begin) if len(begin) else np.zeros(0)
         self.term_begin = np.searchsorted(term[begin], np.arange(len(self.numbers) + 1))
 
     def products(self, queries: list[Vector]) -> np.ndarray:
@@ -226,38 +233,32 @@ class NeighbourModel:
             cos[without] = 0
         rare = self.row[query[0]] < 0
         terms, weights = query[0][rare], query[1][rare]
+        begin, end = self.list_begin[terms], self.list_begin[terms + 1]
+        short = end - begin <= SHORT
+        at, of = _ranges(begin[short], end[short])
+        cos += np.bincount(self.example[at], weights[short][of] * self.value[at], len(cos))
+        if without >= 0:
+            cos[without] = 0
+        terms, weights = terms[~short], weights[~short]
         own, of = _ranges(self.term_begin[terms], self.term_begin[terms + 1])
         block, weight = self.block[own], weights[of]
-        # A block's bound: the largest sum of the frequent terms, and all the others' largest weights.
+        # A block's bound: the largest sum so far, and the largest weights of the lists that are left.
         bound = np.maximum.reduceat(cos, np.arange(0, len(cos), BLOCK)) + np.bincount(block, weight * self.top[own], self.blocks)
-        met = bound > 0
-        order = np.argsort(-bound, kind="stable")[:FIRST_BLOCKS]
-        first = np.zeros(self.blocks, bool)
-        first[order] = met[order]
-        allowed = np.repeat(first, BLOCK)[: len(cos)]
-
-        def evaluate(blocks: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-            use = blocks[block]
-            at, entry = _ranges(self.block_begin[own[use]], self.block_begin[own[use] + 1])
-            cos[:] += np.bincount(self.example[at], weight[use][entry] * self.value[at], len(cos))
-            if without >= 0:
-                cos[without] = 0
-            best = np.flatnonzero((cos > 0) & allowed)
-            if len(best) > 4 * k:  # only the largest need be put in order
-                best = best[cos[best] >= np.partition(cos[best], -k)[-k] - 1e-9]
-            top = np.lexsort((best, -np.round(cos[best], 6)))[:k]
-            return best[top], cos[best[top]]
-
-        best, cosines = evaluate(first)
-        least = cosines[-1] if len(best) >= k else 0.0
-        # Only blocks whose bound reaches the k-th cosine so far can change the result.
-        more = met & (bound >= least - 1e-5) & ~first
-        self.blocks_met += int(met.sum())
-        self.blocks_evaluated += int(first.sum() + more.sum())
-        if not more.any():
-            return best, cosines
-        allowed |= np.repeat(more, BLOCK)[: len(cos)]
-        return evaluate(more)
+        # Only blocks whose bound reaches the k-th largest sum so far can hold one of the k largest cosines.
+        least = np.partition(cos, -k)[-k] if len(cos) > k else 0.0
+        chosen = (bound > 0) & (bound >= least - 1e-6)
+        self.blocks_met += int((bound > 0).sum())
+        self.blocks_evaluated += int(chosen.sum())
+        use = chosen[block]
+        at, of = _ranges(self.block_begin[own[use]], self.block_begin[own[use] + 1])
+        cos += np.bincount(self.example[at], weight[use][of] * self.value[at], len(cos))
+        if without >= 0:
+            cos[without] = 0
+        best = np.flatnonzero((cos > 0) & np.repeat(chosen, BLOCK)[: len(cos)])
+        if len(best) > 4 * k:  # only the largest need be put in order
+            best = best[cos[best] >= np.partition(cos[best], -k)[-k] - 1e-6]
+        top = np.lexsort((best, -np.round(cos[best], 6)))[:k]
+        return best[top], cos[best[top]]
 
     def votes(self, queries: list[Vector], without: list[int] | None = None) -> list[tuple[float, np.ndarray]]:
         """The share of label 1 among the neighbours, by cosine and with some doubt, and the neighbours."""
