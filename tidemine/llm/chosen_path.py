@@ -435,6 +435,7 @@ def one_of_each(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text")
     i, h = free_names(docs, "_gone_id", "_gone_hash")
     names = F.col("id").alias(i), F.col("text_hash").alias(h)
     here = F.col(id_col).cast("bigint").eqNullSafe(F.col(i)) & (F.xxhash64(F.coalesce(F.col(text_col), F.lit(""))) == F.col(h))
-    kept = docs.join(judged.where("not stays or n > 1").select(*names), here, "left_anti")
+    # What goes grows with the input, so it is never broadcast, however little it is here.
+    kept = docs.join(judged.where("not stays or n > 1").select(*names).hint("merge"), here, "left_anti")
     repeated = judged.where("stays and n > 1").select(*names)
     return kept.unionByName(docs.join(repeated, here, "left_semi").dropDuplicates([id_col, text_col])) if repeated.limit(1).count() else kept
