@@ -11,7 +11,7 @@ from pyspark.sql import functions as F
 
 from tidemine.functions.kernel import Itemset, joined, maximal_subsets
 from tidemine.functions.schedule import PPB, to_ppb
-from tidemine.operators.counting import count_items, count_sets
+from tidemine.operators.counting import count_items, count_pairs, count_sets
 from tidemine.operators.lattice import SEPARATOR
 from tidemine.operators.secondpass import FREQUENT_SCHEMA
 
@@ -39,20 +39,33 @@ def candidates(large: Iterable[Itemset]) -> list[Itemset]:
     return [v for v, _, _ in joined(own) if all(w in own for w in maximal_subsets(v))]
 
 
+#: Candidate pairs beyond which their counts come from the transactions; all are allocated by the method all the same.
+LISTED_PAIRS = 200_000
+
+
 def levelwise(baskets: DataFrame, sigma: float | Fraction, max_size: int | None = None) -> Mined:
-    """One scan for each size: candidates come from the large sets of the size before."""
+    """One scan for each size: candidates come from the large sets of the size before.
+
+    All candidates count as allocated. Where the pairs are too many for a list, only those that occur are really counted,
+    so that the method can be run, and what it would allocate told, beyond its own limits.
+    """
     n = baskets.count()
     least = least_count(sigma, n)
     items = {(r["item"],): r["n"] for r in count_items(baskets).toLocalIterator()}
     level = {v: c for v, c in items.items() if c >= least}
     found, allocated, by_level = dict(level), len(items), [len(items)]
     while level and (max_size is None or len(by_level) < max_size):
-        wanted = candidates(level)
-        if not wanted:
-            break
-        by_level.append(len(wanted))
-        allocated += len(wanted)
-        level = {v: c for v, c in count_sets(baskets, wanted).items() if c >= least}
+        every = len(level) * (len(level) - 1) // 2
+        if len(by_level) == 1 and every > LISTED_PAIRS:
+            by_level.append(every)
+            level = {(r["a"], r["b"]): r["n"] for r in count_pairs(baskets, [v[0] for v in level]).where(F.col("n") >= least).toLocalIterator()}
+        else:
+            wanted = candidates(level)
+            if not wanted:
+                break
+            by_level.append(len(wanted))
+            level = {v: c for v, c in count_sets(baskets, wanted).items() if c >= least}
+        allocated += by_level[-1]
         found.update(level)
     return Mined(_frame(baskets.sparkSession, found, max(n, 1)), n, float(len(by_level)), allocated, tuple(by_level))
 
@@ -103,7 +116,7 @@ def candidates_anew(looks: set[Itemset], open_: dict, done: dict, max_size: int
     return [v for size, own in by.items() if max_size is None or size < max_size for v, _, _ in joined(own) if v not in open_ and v not in done and all(w in own for w in maximal_subsets(v))]
 
 
-def bruteforce(baskets: DataFrame, max_size: int = 4) -> DataFrame:
+def bruteforce(baskets: DataFrame, max_size: int = 30) -> DataFrame:
     """(itemset, size, n_true) of every set that occurs, up to ``max_size`` items; for small inputs."""
     rows = baskets.select(F.array_distinct("items").alias("items")).where(F.size("items") > 0)
     masks = F.sequence(F.lit(1), F.expr("cast(shiftleft(1, size(items)) as int) - 1"))
@@ -125,7 +138,8 @@ def builtin_tree(baskets: DataFrame, sigma: float) -> Mined:
 
 def sampling(baskets: DataFrame, sigma: float, fraction: float, seed: int = 0, max_size: int | None = None) -> Mined:
     """The level-wise answer on a sample drawn by a hash of the index: supports that hold with some probability only."""
-    drawn = baskets.where(F.pmod(F.xxhash64("tx_index", F.lit(seed)), F.lit(1_000_000)) < int(fraction * 1_000_000))
+    place = F.conv(F.substring(F.md5(F.concat(F.col("tx_index").cast("string"), F.lit(f"-{seed}"))), 1, 8), 16, 10).cast("bigint")
+    drawn = baskets.where(place % 1_000_000 < int(fraction * 1_000_000))
     m = levelwise(drawn, sigma, max_size)
     return Mined(m.frequent, m.n, fraction * m.scans, m.itemsets_allocated, m.by_level)
 

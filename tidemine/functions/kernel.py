@@ -6,7 +6,9 @@ entered, the transaction at which it entered, and a bound on what was missed bef
 
 from __future__ import annotations
 
-from collections.abc import Iterable, Sequence
+from collections import Counter
+from collections.abc import Callable, Iterable, Mapping, Sequence
+from itertools import combinations
 
 from tidemine.functions.schedule import PPB, CeilingSum, Schedule, prune_period
 
@@ -164,10 +166,24 @@ class MaskWalk:
         return m
 
 
+def pairs_within(transactions: Iterable[Sequence[str]], fit: set[str] | frozenset[str]) -> Counter:
+    """How often each two of the ``fit`` items stand together."""
+    out: Counter = Counter()
+    for items in transactions:
+        out.update(combinations([x for x in items if x in fit], 2))
+    return out
+
+
+#: Counts of the pairs of some items that occur together at least so often, and how many pairs were counted for it.
+Pairs = Callable[[list[str], int], tuple[dict[Itemset, int], int]]
+
+
 class BlockState:
     """The first pass over blocks: all of a block's transactions count at once, under one threshold.
 
-    With a block of one transaction and no cascade it is the same as LatticeState with a prune at every block.
+    With a block of one transaction and no cascade it is the same as LatticeState with a prune at every block. Pairs come from
+    the transactions, so only those that occur are counted; larger candidates from the sets that fit. ``peak`` is the most itemsets
+    held at once, candidates while they are counted included, and ``allocated`` all that were ever held.
     """
 
     def __init__(self, schedule: Schedule, cascade: bool = True, max_size: int | None = None, offset: int = 0, prune: bool = True, past: CeilingSum | None = None):
@@ -183,34 +199,58 @@ class BlockState:
         if not n:
             return
         walk = MaskWalk(transactions)
-        self.advance(n, lambda wanted: {v: walk.mask(v).bit_count() for v in sorted(wanted)}, walk.items)
 
-    def advance(self, n: int, count, items: Iterable[str]) -> None:
-        """One block of n transactions; ``count`` gives the occurrences in it of the sets asked for, ``items`` are those that occur."""
+        def count(wanted: Iterable[Itemset]) -> dict[Itemset, int]:
+            return {v: walk.mask(v).bit_count() for v in sorted(wanted)}
+
+        def pairs(fit: list[str], least: int) -> tuple[dict[Itemset, int], int]:
+            own = frozenset(fit)
+            every = sum(m * (m - 1) // 2 for m in (sum(x in own for x in t) for t in transactions))
+            if every > len(fit) * (len(fit) - 1) // 2 * max(1, n >> 9):  # fewer steps by way of the masks
+                counts = count(combinations(sorted(fit), 2))
+            else:
+                counts = pairs_within(transactions, own)
+            return {v: c for v, c in counts.items() if c >= least}, len(counts)
+
+        self.advance(n, {x: m.bit_count() for x, m in walk.items.items()}, count, pairs)
+
+    def advance(self, n: int, items: Mapping[str, int], count: Callable[[list[Itemset]], dict[Itemset, int]], pairs: Pairs) -> None:
+        """One block of n transactions: ``items`` are those that occur in it and how often, ``count`` gives the occurrences of the sets asked for."""
         first = self.i + 1
         self.i += n
         self.longest = max(self.longest, n)
         ppb = self.schedule.at(self.offset + self.i)
         enough = ppb * self.i
         before = {v: s[0] for v, s in self.sets.items()}
-        for v, c in count(list(self.sets)).items():
-            self.sets[v][0] += c
-        new = [(x,) for x in items if (x,) not in self.sets]
-        for v, c in count(new).items():
-            self._enter(v, c, first, 0)
+        if larger := [v for v in self.sets if len(v) > 1]:
+            for v, c in count(larger).items():
+                self.sets[v][0] += c
+        for x, c in items.items():
+            if (x,) in self.sets:
+                self.sets[(x,)][0] += c
+            else:
+                self._enter((x,), c, first, 0)
         old = set(before)
+        self.peak = max(self.peak, len(self.sets))
         level = [v for v, s in self.sets.items() if len(v) == 1 and (s[0] + s[2]) * PPB >= enough and (self.cascade or v in old)]
         size, floor = 1, self.past.floor()
         while level and (self.max_size is None or size < self.max_size):
-            fit = set(level)
-            wanted = [v for v, _, _ in joined(fit) if v not in self.sets and all(w in fit for w in maximal_subsets(v))]
-            for v, c in count(wanted).items():
+            bound = floor + (0 if self.cascade else size * self.longest)
+            if size == 1:
+                found, counted = pairs([v[0] for v in level], max(1, -(-enough // PPB) - bound) if self.prune else 1)
+                found = {v: c for v, c in found.items() if v not in self.sets}
+            else:
+                fit = set(level)
+                wanted = [v for v, _, _ in joined(fit) if v not in self.sets and all(w in fit for w in maximal_subsets(v))]
+                found, counted = count(wanted) if wanted else {}, len(wanted)
+            self.peak = max(self.peak, len(self.sets) + counted)
+            self.allocated += counted
+            for v, c in found.items():
                 if c:
-                    bound = floor + (0 if self.cascade else size * self.longest)
                     missed = min([bound, *(self.sets[w][2] + before.get(w, 0) for w in maximal_subsets(v))])
                     if self.prune and (missed + c) * PPB < enough:
                         continue
-                    self._enter(v, c, first, missed)
+                    self.sets[v] = [c, first, missed]
             size += 1
             level = [v for v, s in self.sets.items() if len(v) == size and (s[0] + s[2]) * PPB >= enough and (self.cascade or v in old)]
         self.peak = max(self.peak, len(self.sets))
@@ -237,8 +277,12 @@ class BlockState:
 class ReplayState:
     """The second pass over single transactions: what was possibly missed before a set entered is counted."""
 
-    def __init__(self, sets: dict[Itemset, list[int]], n: int, ppb: int, early_exact: bool = True, forward_prune: bool = False):
+    def __init__(self, sets: dict[Itemset, list[int]], n: int, ppb: int, early_exact: bool = True, forward_prune: bool = False, schedule: Schedule | None = None):
         self.sets, self.n, self.ppb, self.forward_prune = dict(sets), n, ppb, forward_prune
+        if forward_prune and schedule:  # before it entered a set was not in the lattice, so it was not large there
+            for v, s in self.sets.items():
+                if len(v) > 1 and s[2]:
+                    s[2] = min(s[2], schedule.ceiling_sum(s[1] - 1) // PPB + len(v) - 1)
         self.early_exact = early_exact
         self.i = 0
         for v in [v for v, s in self.sets.items() if (s[0] + s[2]) * PPB < ppb * n]:

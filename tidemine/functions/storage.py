@@ -2,18 +2,31 @@
 
 from __future__ import annotations
 
+import atexit
+import re
+import shutil
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession
 
+_own: list[str] = []
+
 
 def shared_path(spark: SparkSession, name: str = "") -> str:
-    """A fresh path below ``spark.checkpoint.dir``; a temporary folder is set there only if nothing is."""
+    """A fresh path below ``spark.checkpoint.dir``.
+
+    If that is unset, a temporary folder is used where driver and executors are one process, and
+    goes with the process; on a cluster an error says what to set.
+    """
     base = spark.conf.get("spark.checkpoint.dir", None)
     if not base:
-        base = f"file://{tempfile.mkdtemp(prefix='tidemine-')}"
-        spark.conf.set("spark.checkpoint.dir", base)
+        if not re.fullmatch(r"local(\[.*\])?", spark.sparkContext.master):
+            raise ValueError("set spark.checkpoint.dir to a folder that the driver and all executors share")
+        if not _own:
+            _own.append(tempfile.mkdtemp(prefix="tidemine-"))
+            atexit.register(shutil.rmtree, _own[0], ignore_errors=True)
+        base = f"file://{_own[0]}"
     return f"{base.rstrip('/')}/tidemine/{name}{uuid.uuid4().hex}"
 
 

@@ -8,10 +8,12 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from tidemine.functions.kernel import Itemset, MaskWalk
+from tidemine.functions.kernel import Itemset, MaskWalk, pairs_within
 
-#: Itemsets that one counting job broadcasts; more are counted in several jobs.
+#: Itemsets, or items, that one counting job broadcasts; more are counted in several jobs, or by a join.
 BROADCAST_SETS = 500_000
+#: Different pairs that a task holds before it sends their counts on.
+HELD_PAIRS = 1_000_000
 
 
 def _transactions(batches: Iterable[pa.RecordBatch]) -> Iterator[tuple[list[int], list[list[str]]]]:
@@ -45,11 +47,51 @@ def count_sets(baskets: DataFrame, sets: Sequence[Itemset]) -> dict[Itemset, int
     return out
 
 
+def count_pairs(baskets: DataFrame, items: Sequence[str]) -> DataFrame:
+    """(a, b, n) of the pairs of these items that occur in a transaction together, a before b.
+
+    Pairs come from the transactions, so those that never occur cost nothing. Partial sums leave each task; too many
+    items for a broadcast are found by a join.
+    """
+    spark = baskets.sparkSession
+    rows = baskets.select("items")
+    if len(items) > BROADCAST_SETS:
+        own = spark.createDataFrame([(x,) for x in items], "item string")
+        tall = baskets.select("tx_index", F.explode("items").alias("item")).join(own.hint("merge"), "item", "left_semi")
+        rows = tall.groupBy("tx_index").agg(F.array_sort(F.collect_list("item")).alias("items")).select("items")
+    shared = spark.sparkContext.broadcast(frozenset(items) if len(items) <= BROADCAST_SETS else None)
+
+    def kernel(batches):
+        held = None
+
+        def told():
+            return pa.RecordBatch.from_arrays([pa.array([v[0] for v in held], pa.string()), pa.array([v[1] for v in held], pa.string()), pa.array(list(held.values()), pa.int64())], ["a", "b", "n"])
+
+        for b in batches:
+            transactions = b["items"].to_pylist()
+            fit = shared.value if shared.value is not None else {x for t in transactions for x in t}
+            found = pairs_within(transactions, fit)
+            if held is None:
+                held = found
+            else:
+                held.update(found)
+            if len(held) > HELD_PAIRS:
+                yield told()
+                held = None
+        if held:
+            yield told()
+
+    return rows.mapInArrow(kernel, "a string, b string, n bigint").groupBy("a", "b").agg(F.sum("n").alias("n"))
+
+
 def count_before(baskets: DataFrame, sets: Sequence[Itemset], until: Sequence[Sequence[int]]) -> list[int]:
     """Occurrences of each set in the transactions before its bound: ``until[k][s]`` for set k in segment s of ``baskets`` (column ``segment``).
 
-    ``sets`` must be sorted.
+    ``sets`` must be sorted. What is broadcast at once is bounded: more sets are counted in several jobs.
     """
+    most = max(1, BROADCAST_SETS // max(1, len(until[0]) if until else 1))
+    if len(sets) > most:
+        return [c for k in range(0, len(sets), most) for c in count_before(baskets, sets[k : k + most], until[k : k + most])]
     shared = baskets.sparkSession.sparkContext.broadcast((list(sets), [list(u) for u in until]))
 
     def kernel(batches):

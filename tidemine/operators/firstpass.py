@@ -13,12 +13,13 @@ from dataclasses import dataclass
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.storagelevel import StorageLevel
 
 from tidemine.functions.kernel import BlockState, Itemset, LatticeState, maximal_subsets
 from tidemine.functions.schedule import PPB, Schedule, constant
 from tidemine.functions.storage import stored
 from tidemine.operators.baskets import segment as with_segment
-from tidemine.operators.counting import count_sets
+from tidemine.operators.counting import BROADCAST_SETS, count_items, count_pairs, count_sets
 from tidemine.operators.lattice import SCHEMA, SEPARATOR
 
 #: Itemsets that may be on the driver or broadcast at once.
@@ -28,12 +29,14 @@ TRACE_SCHEMA = SCHEMA + ", at_tx bigint, itemsets_peak bigint, itemsets_allocate
 
 @dataclass(frozen=True)
 class FirstPass:
-    """A lattice and what it took: ``allocated`` itemsets in all, ``peak`` at once, ``transactions`` read."""
+    """A lattice and what it took: itemsets held at once (``peak``) and in all (``allocated``), candidates included; the transactions read from the table, and those that all jobs went through, a held block's again for each job."""
 
     lattice: DataFrame
     n: int
     peak: int
     allocated: int
+    transactions_read: int
+    rows_counted: int
     complete_above: dict[int, float]
 
 
@@ -83,22 +86,50 @@ def _guard(size: int) -> None:
         raise MemoryError(f"the lattice has {size} itemsets, more than {MAX_LATTICE}: raise the threshold, or set max_size")
 
 
-def run_blocks(baskets: DataFrame, schedule: Schedule, n: int, block_size: int, cascade: bool = True, max_size: int | None = None, on_block=None) -> BlockState:
-    """Block mode: for each block a few counting jobs over its rows only; the table should be stored by tx_index."""
-    state = BlockState(schedule, cascade, max_size)
+def block_counts(rows: DataFrame, n: int, read: list[int]) -> tuple[dict[str, int], object, object]:
+    """What a block state asks of a block's rows; each job that reads them adds n to ``read``."""
+
+    def items() -> dict[str, int]:
+        read.append(n)
+        counts = {r["item"]: r["n"] for r in count_items(rows).toLocalIterator()}
+        _guard(len(counts))
+        return counts
+
+    def count(wanted: list[Itemset]) -> dict[Itemset, int]:
+        _guard(len(wanted))
+        read.append(n * -(-len(wanted) // BROADCAST_SETS))
+        return count_sets(rows, wanted)
+
+    def pairs(fit: list[str], least: int) -> tuple[dict[Itemset, int], int]:
+        read.append(n)
+        sums = count_pairs(rows, fit).persist(StorageLevel.MEMORY_AND_DISK)
+        counted = sums.count()
+        found = {(r["a"], r["b"]): r["n"] for r in sums.where(F.col("n") >= least).toLocalIterator()}
+        sums.unpersist()
+        return found, counted
+
+    return items(), count, pairs
+
+
+def run_blocks(baskets: DataFrame, schedule: Schedule, n: int, block_size: int, cascade: bool = True, max_size: int | None = None, on_block=None) -> tuple[BlockState, int]:
+    """Block mode, and the transactions that all jobs went through. Each block is read once and held by the executors for its few counting jobs; the table should be stored by tx_index.
+
+    ``on_block`` is called with the state after each block: rules and intervals while the scan goes on.
+    """
+    state, read = BlockState(schedule, cascade, max_size), []
     for first in range(1, n + 1, block_size):
         last = min(first + block_size - 1, n)
-        rows = baskets.where(F.col("tx_index").between(first, last))
-        items = [r[0] for r in rows.select(F.explode("items")).distinct().collect()]
-        state.advance(last - first + 1, lambda wanted, rows=rows: count_sets(rows, wanted) if wanted else {}, items)
+        rows = baskets.where(F.col("tx_index").between(first, last)).persist(StorageLevel.MEMORY_AND_DISK)
+        state.advance(last - first + 1, *block_counts(rows, last - first + 1, read))
+        rows.unpersist()
         _guard(len(state.sets))
         if on_block:
             on_block(state)
-    return state
+    return state, sum(read)
 
 
 def run_segments(baskets: DataFrame, schedule: Schedule, n: int, segments: int, block_size: int, cascade: bool = True, max_size: int | None = None) -> DataFrame:
-    """(segment, itemset, items, size, seen, entered_at, missed_max) of each segment's own lattice, entered_at over the whole sequence.
+    """(segment, itemset, items, size, seen, entered_at, missed_max) of each segment's own lattice, entered_at over the whole sequence, with its peak and allocated.
 
     A segment's rows stream through its task in order; only its lattice and one block are held.
     """
@@ -110,7 +141,8 @@ def run_segments(baskets: DataFrame, schedule: Schedule, n: int, segments: int,
         def result() -> pa.RecordBatch:
             state.step(held)
             part = _arrow([(v, s, e + state.offset, m) for v, s, e, m in state.rows()], n)
-            return pa.RecordBatch.from_arrays([pa.array([at] * part.num_rows, pa.int32()), *part.columns], ["segment", *part.schema.names])
+            own = [pa.array([x] * part.num_rows, t) for x, t in ((at, pa.int32()), (state.peak, pa.int64()), (state.allocated, pa.int64()))]
+            return pa.RecordBatch.from_arrays([*own, *part.columns], ["segment", "peak", "allocated", *part.schema.names])
 
         for b in batches:
             for s, i, items in zip(b["segment"].to_pylist(), b["tx_index"].to_pylist(), b["items"].to_pylist(), strict=True):
@@ -126,7 +158,13 @@ def run_segments(baskets: DataFrame, schedule: Schedule, n: int, segments: int,
         if state:
             yield result()
 
-    return rows.mapInArrow(kernel, "segment int, " + SCHEMA)
+    return rows.mapInArrow(kernel, "segment int, peak bigint, allocated bigint, " + SCHEMA)
+
+
+def segment_costs(local: DataFrame) -> tuple[int, int]:
+    """Itemsets held at once, if all segments run at the same time, and in all."""
+    top = local.groupBy("segment").agg(F.max("peak").alias("peak"), F.max("allocated").alias("allocated")).agg(F.sum("peak"), F.sum("allocated")).first()
+    return top[0] or 0, top[1] or 0
 
 
 def segment_starts(n: int, segments: int) -> list[int]:
@@ -138,35 +176,23 @@ def merge_segments(local: DataFrame, schedule: Schedule, n: int, segments: int,
     """One lattice from the segments' lattices: seen and upper bounds are sums over the segments.
 
     Where a set is not in a segment's lattice it occurs there no more often than any of its subsets can,
-    and no more often than the segment's thresholds allow.
+    and no more often than the segment's thresholds allow; not at all if the segment lacks an item. Joins
+    and sums by itemset, nothing of it on the driver.
     """
     spark = local.sparkSession
-    keys = sorted((tuple(r[0]) for r in local.select("items").distinct().toLocalIterator()), key=lambda v: (len(v), v))
-    _guard(len(keys))
     starts = segment_starts(n, segments)
-    spans = [_shifted(schedule, starts[s], starts[s + 1] - 1).ceiling_sum(starts[s + 1] - starts[s]) // PPB if starts[s + 1] > starts[s] else 0 for s in range(segments)]
-    shared = spark.sparkContext.broadcast((keys, spans))
-
-    def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        keys, spans = shared.value
-        own: dict[int, dict[Itemset, tuple[int, int]]] = {}
-        for b in batches:
-            for s, items, seen, missed in zip(b["segment"].to_pylist(), b["items"].to_pylist(), b["seen"].to_pylist(), b["missed_max"].to_pylist(), strict=True):
-                own.setdefault(s, {})[tuple(items)] = seen, seen + missed
-        for s, sets in own.items():
-            high: dict[Itemset, int] = {}
-            for v in keys:
-                if v in sets:
-                    high[v] = sets[v][1]
-                elif len(v) == 1:
-                    high[v] = 0
-                else:
-                    high[v] = min(spans[s] + (0 if cascade else (len(v) - 1) * block_size), *(high[w] for w in maximal_subsets(v)))
-            yield pa.RecordBatch.from_arrays([pa.array([k for k in range(len(keys))], pa.int64()), pa.array([sets.get(v, (0, 0))[0] for v in keys], pa.int64()), pa.array([high[v] for v in keys], pa.int64())], ["k", "seen", "high"])
-
-    sums = local.select("segment", "items", "seen", "missed_max").repartition(segments, "segment").mapInArrow(kernel, "k bigint, seen bigint, high bigint").groupBy("k").agg(F.sum("seen").alias("seen"), F.sum("high").alias("high"))
-    rows = [(SEPARATOR.join(keys[r["k"]]), list(keys[r["k"]]), len(keys[r["k"]]), r["seen"], 1 if r["seen"] == r["high"] else n, r["high"] - r["seen"], n) for r in sums.toLocalIterator()]
-    return spark.createDataFrame(rows, SCHEMA)
+    spans = [(s, _shifted(schedule, starts[s], starts[s + 1] - 1).ceiling_sum(starts[s + 1] - starts[s]) // PPB) for s in range(segments) if starts[s + 1] > starts[s]]
+    held = local.select("segment", "itemset", "seen", (F.col("seen") + F.col("missed_max")).alias("high"))
+    keys = local.groupBy("itemset").agg(F.first("items").alias("items"), F.first("size").alias("size"))
+    parts = F.when(F.col("size") > 2, F.transform(F.sequence(F.lit(0), F.col("size") - 1), lambda k: F.array_join(F.filter("items", lambda x, j: j != k), SEPARATOR))).otherwise(F.array().cast("array<string>"))
+    below = keys.where("size > 1").select("itemset", "size", F.explode(F.array_union(F.col("items"), parts)).alias("part")).withColumn("single", (~F.contains("part", F.lit(SEPARATOR))).cast("int"))
+    met = below.join(held.select("segment", F.col("itemset").alias("part"), F.col("high").alias("part_high")), "part")
+    least = met.groupBy("itemset", "size", "segment").agg(F.min("part_high").alias("least"), F.sum("single").alias("singles")).where("singles = size")
+    allowed = least.join(F.broadcast(spark.createDataFrame(spans, "segment int, span bigint")), "segment")  # a row for each segment
+    extra = F.lit(0) if cascade else (F.col("size") - 1) * block_size
+    other = allowed.join(held.select("itemset", "segment"), ["itemset", "segment"], "left_anti").select("itemset", F.lit(0).cast("bigint").alias("seen"), F.least("least", F.col("span") + extra).alias("high"))
+    sums = held.select("itemset", "seen", "high").unionByName(other).groupBy("itemset").agg(F.sum("seen").alias("seen"), F.sum("high").alias("high"))
+    return sums.join(keys, "itemset").select("itemset", "items", "size", "seen", F.when(F.col("seen") == F.col("high"), 1).otherwise(n).cast("bigint").alias("entered_at"), (F.col("high") - F.col("seen")).alias("missed_max"), F.lit(n).cast("bigint").alias("n_tx"))
 
 
 def _shifted(schedule: Schedule, first: int, last: int) -> Schedule:
@@ -180,7 +206,12 @@ def least_block(sigma_ppb: int) -> int:
     return -(-10 * PPB // sigma_ppb)
 
 
-def run(baskets: DataFrame, schedule: Schedule | float, mode: str = "exact", cascade: bool | None = None, block_size: int | None = None, segments: int = 8, max_size: int | None = None, prune="period", n: int | None = None) -> FirstPass:
+def default_block(need: int, n: int) -> int:
+    """Transactions in a block: enough for the threshold, and no more than some sixteen blocks however long the sequence."""
+    return max(need, 10_000, -(-n // 16))
+
+
+def run(baskets: DataFrame, schedule: Schedule | float, mode: str = "exact", cascade: bool | None = None, block_size: int | None = None, segments: int = 8, max_size: int | None = None, prune="period", n: int | None = None, on_block=None) -> FirstPass:
     """The first pass in one of the modes. ``cascade`` is off in exact mode and on in the others unless said.
 
     Blocks with cascade must be long enough (see least_block), unless ``max_size`` bounds what may enter.
@@ -191,7 +222,7 @@ def run(baskets: DataFrame, schedule: Schedule | float, mode: str = "exact", cas
     cascade = (mode != "exact") if cascade is None else cascade
     lowest = min(p for _, p in schedule.runs)
     need = least_block(lowest)
-    block_size = block_size or max(need, 10_000)
+    block_size = block_size or default_block(need, n)
     if cascade and max_size is None and min(block_size if mode != "exact" else 1, n) < min(need, n):
         raise ValueError(f"with cascade a block needs {need} transactions at this threshold, or max_size must be set")
     sizes = range(1, (max_size or 10) + 1)
@@ -199,14 +230,12 @@ def run(baskets: DataFrame, schedule: Schedule | float, mode: str = "exact", cas
     if mode == "exact":
         rows = stored(trace(baskets, schedule, cascade=cascade, prune=prune, max_size=max_size))
         top = rows.agg(F.max("itemsets_peak"), F.max("itemsets_allocated")).first()
-        return FirstPass(rows.select(*[c.split()[0] for c in SCHEMA.split(", ")]), n, top[0] or 0, top[1] or 0, above)
+        return FirstPass(rows.select(*[c.split()[0] for c in SCHEMA.split(", ")]), n, top[0] or 0, top[1] or 0, n, n, above)
     if mode == "block":
-        state = run_blocks(baskets, schedule, n, block_size, cascade, max_size)
-        return FirstPass(to_df(spark, state, n), n, state.peak, state.allocated, above)
+        state, read = run_blocks(baskets, schedule, n, block_size, cascade, max_size, on_block)
+        return FirstPass(to_df(spark, state, n), n, state.peak, state.allocated, n, read, above)
     if mode == "segment":
         segments = max(1, min(segments, n // min(need, n) if cascade and n else segments))
         local = stored(run_segments(baskets, schedule, n, segments, block_size, cascade, max_size))
-        merged = merge_segments(local, schedule, n, segments, block_size, cascade)
-        held = local.count()
-        return FirstPass(merged, n, held, held, above)
+        return FirstPass(merge_segments(local, schedule, n, segments, block_size, cascade), n, *segment_costs(local), n, n, above)
     raise ValueError(f"no such mode: {mode}")

@@ -11,9 +11,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from tidemine.functions.kernel import Itemset, ReplayState, maximal_subsets
-from tidemine.functions.schedule import PPB, to_ppb
-from tidemine.operators.counting import count_before
-from tidemine.operators.firstpass import in_order
+from tidemine.functions.schedule import PPB, Schedule, to_ppb
+from tidemine.operators.counting import BROADCAST_SETS, count_before
+from tidemine.operators.firstpass import _guard, in_order
 from tidemine.operators.lattice import SEPARATOR, potentially_large
 
 FREQUENT_SCHEMA = "itemset string, size int, support_count bigint, support double"
@@ -43,8 +43,12 @@ def _frequent(rows: list[tuple[Itemset, int]], n: int, spark) -> DataFrame:
     return spark.createDataFrame([(SEPARATOR.join(v), len(v), c, c / n) for v, c in rows], FREQUENT_SCHEMA)
 
 
-def replay(lattice: DataFrame, baskets: DataFrame, threshold: float | Fraction, early_exact: bool = True, forward_prune: bool = False) -> SecondPass:
-    """Exact mode: the beginning of the sequence again, one transaction at a time, until every set is settled."""
+def replay(lattice: DataFrame, baskets: DataFrame, threshold: float | Fraction, early_exact: bool = True, forward_prune: bool = False, schedule: Schedule | None = None) -> SecondPass:
+    """Exact mode: the beginning of the sequence again, one transaction at a time, until every set is settled.
+
+    With ``forward_prune`` a set goes as soon as what may follow before its entry can't make it large: no more than
+    the transactions that are left, and, given the ``schedule`` of the first pass, no more in all than a set that was not in the lattice can have had.
+    """
     spark, ppb = lattice.sparkSession, to_ppb(threshold)
     left = drop_trivially_small(lattice, threshold)
     stop = stop_index(left, early_exact) + (1 if early_exact else 0)
@@ -55,7 +59,7 @@ def replay(lattice: DataFrame, baskets: DataFrame, threshold: float | Fraction,
     shared = spark.sparkContext.broadcast({v: s[:3] for v, s in sets.items()})
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        state = ReplayState({v: list(s) for v, s in shared.value.items()}, n, ppb, early_exact, forward_prune)
+        state = ReplayState({v: list(s) for v, s in shared.value.items()}, n, ppb, early_exact, forward_prune, schedule)
         for b in batches:
             for items in b["items"].to_pylist():
                 if state.finished:
@@ -82,9 +86,11 @@ def _settled(state: dict[Itemset, list[int]], open_: set[Itemset], enough: int)
         open_.discard(v)
 
 
-def distributed(lattice: DataFrame, baskets: DataFrame, threshold: float | Fraction, waves: int = 1, local: DataFrame | None = None, segments: int = 1) -> SecondPass:
+def distributed(lattice: DataFrame, baskets: DataFrame, threshold: float | Fraction, waves: int = 1, local: DataFrame | None = None, segments: int = 1, forward_prune: bool = False) -> SecondPass:
     """The same supports, counted in parallel over ranges of transactions, with drops between them.
 
+    With ``forward_prune`` no more is taken to be missing than the transactions that are left before a set's entry.
+
     With ``local``, the lattices of segments, each set is counted in every segment up to its entry there, and in all of a
     segment that does not have it.
     """
@@ -93,6 +99,7 @@ def distributed(lattice: DataFrame, baskets: DataFrame, threshold: float | Fract
 
     spark, ppb = lattice.sparkSession, to_ppb(threshold)
     rows = list(drop_trivially_small(lattice, threshold).toLocalIterator())
+    _guard(len(rows))
     if not rows:
         return SecondPass(spark.createDataFrame([], FREQUENT_SCHEMA), 0)
     n = rows[0]["n_tx"]
@@ -105,8 +112,9 @@ def distributed(lattice: DataFrame, baskets: DataFrame, threshold: float | Fract
     else:
         table, starts = with_segment(baskets, n, segments), segment_starts(n, segments)
         entered = {v: [starts[s + 1] for s in range(segments)] for v in open_}
-        for r in local.join(spark.createDataFrame([(SEPARATOR.join(v),) for v in open_], "itemset string"), "itemset", "left_semi").toLocalIterator() if open_ else ():
-            entered[tuple(r["items"])][r["segment"]] = r["entered_at"]
+        for r in local.join(spark.createDataFrame([(SEPARATOR.join(v),) for v in open_], "itemset string"), "itemset", "left_semi").toLocalIterator() if len(open_) <= BROADCAST_SETS and open_ else local.toLocalIterator() if open_ else ():
+            if (v := tuple(r["items"])) in open_:
+                entered[v][r["segment"]] = r["entered_at"]
     stop = max((max(entered[v]) for v in open_), default=1)
     edges = sorted({1 + (stop - 1) * w // waves for w in range(waves + 1)})
     for begin, end in zip(edges, edges[1:], strict=False):
@@ -114,13 +122,15 @@ def distributed(lattice: DataFrame, baskets: DataFrame, threshold: float | Fract
         if not own:
             break
         part = table.where(F.col("tx_index").between(begin, end - 1))
-        read += end - begin
+        read += (end - begin) * -(-len(own) // max(1, BROADCAST_SETS // len(starts)))
         for v, c in zip(own, count_before(part, own, [entered[v] for v in own]), strict=True):
             state[v][0] += c
             state[v][1] = max(0, state[v][1] - c)
             if max(entered[v]) <= end:
                 state[v][1] = 0
                 open_.discard(v)
+            elif forward_prune:
+                state[v][1] = min(state[v][1], sum(max(0, u - max(end, b)) for u, b in zip(entered[v], starts, strict=False)))
         _settled(state, open_, ppb * n)
     _settled(state, open_, ppb * n)
     return SecondPass(_frequent(sorted((v, s[0]) for v, s in state.items()), n, spark), read)

@@ -2,7 +2,7 @@
 
 The lattice after each micro-batch is written under its batch number, so a batch that is run again
 overwrites its own result. The threshold may be changed at any time through a control folder;
-it takes effect at the next block and is kept in a log, so that a batch run over the same data can repeat it.
+it takes effect at the next block and is logged for its batch before anything is counted, so that a batch that is run again takes the threshold of its first run.
 """
 
 from __future__ import annotations
@@ -19,11 +19,15 @@ from pyspark.sql.streaming import StreamingQuery
 from tidemine.functions.kernel import BlockState, LatticeState
 from tidemine.functions.schedule import CeilingSum, Schedule, to_ppb
 from tidemine.operators import rules
-from tidemine.operators.counting import count_sets
+from tidemine.operators.firstpass import block_counts, least_block
 from tidemine.operators.lattice import SCHEMA, SEPARATOR
 
 CONTROL_SCHEMA = "at double, sigma_ppb bigint"
 STATE_SCHEMA = SCHEMA + ", batch_id bigint"
+#: Items of a transaction whose power set may enter at once.
+SAFE_ITEMS = 12
+#: Batches whose lattices are kept.
+KEPT_BATCHES = 10
 META_SCHEMA = "batch_id bigint, n_tx bigint, sigma_ppb bigint, runs string, schedule string, peak bigint"
 
 
@@ -63,6 +67,26 @@ def _before(spark: SparkSession, state_dir: str, batch_id: int):
     return rows[0] if rows else None
 
 
+def _threshold_of(spark: SparkSession, control_dir: str, state_dir: str, batch_id: int) -> int:
+    """The threshold of a batch: the newest when it first ran, logged before anything else, so that a batch that is run again takes the same."""
+    log = _batch_dir(state_dir, f"log/{batch_id}")
+    path = spark._jvm.org.apache.hadoop.fs.Path(f"{log}/_SUCCESS")
+    if not path.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).exists(path):
+        spark.createDataFrame([(threshold(spark, control_dir),)], "sigma_ppb bigint").coalesce(1).write.mode("overwrite").parquet(log)
+    return spark.read.schema("sigma_ppb bigint").parquet(log).first()[0]
+
+
+def _forget(spark: SparkSession, state_dir: str, batch_id: int) -> None:
+    """Deletes the lattice of a batch that no run can need again; what it took stays in the log."""
+    path = spark._jvm.org.apache.hadoop.fs.Path(_batch_dir(state_dir, f"lattice/batch_id={batch_id}"))
+    path.getFileSystem(spark._jsparkSession.sessionState().newHadoopConf()).delete(path, True)
+
+
+def late_rows(query: StreamingQuery) -> int:
+    """Events that came after the watermark had passed them and were dropped, over the batches that the query remembers."""
+    return sum(op.numRowsDroppedByWatermark for p in query.recentProgress for op in p.stateOperators)
+
+
 def _overwrite(df: DataFrame, path: str) -> None:
     df.write.mode("overwrite").option("partitionOverwriteMode", "dynamic").partitionBy("batch_id").parquet(path)
 
@@ -70,12 +94,14 @@ def _overwrite(df: DataFrame, path: str) -> None:
 def process_batch(baskets: DataFrame, batch_id: int, control_dir: str, state_dir: str, max_size: int | None = None, cascade: bool = True) -> None:
     """One micro-batch (items, tx_id and an order in ``tx_time``) as a block of the first pass."""
     spark = baskets.sparkSession
-    rows = baskets.select("items").withColumn("tx_index", F.lit(0)).persist()
-    n = rows.count()
+    rows = baskets.select("items").withColumn("tx_index", F.monotonically_increasing_id()).persist()
+    n, longest = rows.agg(F.count("*"), F.max(F.size("items"))).first()
     if n:
         last = _before(spark, state_dir, batch_id)
-        ppb = threshold(spark, control_dir)
+        ppb = _threshold_of(spark, control_dir, state_dir, batch_id)
         start = last["n_tx"] if last else 0
+        if cascade and max_size is None and longest > SAFE_ITEMS and start + n < least_block(ppb):
+            raise ValueError(f"with cascade the first {least_block(ppb)} transactions must come in one batch, or max_size must be set: a transaction has {longest} items")
         runs = json.loads(last["schedule"]) if last else []
         if not runs or runs[-1][1] != ppb:
             runs.append([start + 1, ppb])
@@ -88,12 +114,12 @@ def process_batch(baskets: DataFrame, batch_id: int, control_dir: str, state_dir
             held = spark.read.schema(STATE_SCHEMA).parquet(_batch_dir(state_dir, "lattice")).where(F.col("batch_id") == last["batch_id"])
             state.sets = {tuple(r["items"]): [r["seen"], r["entered_at"], r["missed_max"]] for r in held.toLocalIterator()}
             state.peak = last["peak"]
-        items = [r[0] for r in rows.select(F.explode("items")).distinct().collect()]
-        state.advance(n, lambda wanted: count_sets(rows, wanted) if wanted else {}, items)
+        state.advance(n, *block_counts(rows, n, []))
         lattice = [(SEPARATOR.join(v), list(v), len(v), s, e, m, state.i, batch_id) for v, s, e, m in state.rows()]
         _overwrite(spark.createDataFrame(lattice, STATE_SCHEMA), _batch_dir(state_dir, "lattice"))
         meta = [(batch_id, state.i, ppb, json.dumps(state.past.runs), json.dumps(runs), state.peak)]
         _overwrite(spark.createDataFrame(meta, META_SCHEMA), _batch_dir(state_dir, "meta"))
+        _forget(spark, state_dir, batch_id - KEPT_BATCHES)
     rows.unpersist()
 
 
@@ -126,7 +152,7 @@ def finish(spark: SparkSession, state_dir: str, stored_baskets: DataFrame, sigma
     return distributed(latest_lattice(spark, state_dir), stored_baskets, sigma)
 
 
-def keyed_first_pass(stream: DataFrame, key_col: str, sigma: float, max_size: int | None = 3) -> DataFrame:
+def keyed_first_pass(stream: DataFrame, key_col: str, sigma: float, max_size: int | None = None) -> DataFrame:
     """One exact lattice per key (rows: key, ``items`` and an order ``tx_time``), updated with every micro-batch; each key's own lattice is its state."""
     schedule = Schedule(((1, to_ppb(sigma)),))
 
