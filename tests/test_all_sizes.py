@@ -3,7 +3,7 @@ from tidemine.queries import queries
 
 
 def test_brute_force_has_the_set_of_all_five(spark, sf):
-    agrees(spark, sf, "bruteforce_all_w6")
+    agrees(spark, sf, "bruteforce_w6")
 
 
 def test_mining_from_sql_has_sets_of_more_than_five(spark):

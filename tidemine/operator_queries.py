@@ -250,7 +250,7 @@ def udtf_subsets(spark, d):
 
 @_query("WITH s AS (SELECT DISTINCT user_id, CAST(ts AS DATE) d, event_type FROM events) SELECT event_type itemset, count(*) seen FROM s GROUP BY event_type")
 def sql_mine_itemsets(spark, d):
-    """The first pass from SQL, on a table argument in order; its single items."""
+    """The first pass from SQL, on a table argument in order; its single items, as the bounds of others are not for SQL."""
     from tidemine.plans.sqlapi import register, views
     from tidemine.sources.workloads import w6
 

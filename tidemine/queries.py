@@ -12,7 +12,9 @@ from tidemine import operator_queries, queries_sql
 Query = Callable[[SparkSession, str], DataFrame]
 
 #: Thresholds and largest sizes of the mining queries; the sizes go beyond every large set at these thresholds.
-MINED = {"w1": (0.01, 4), "w2": (0.01, 4), "w3": (0.05, 3), "w4": (0.008, 3), "w5": (0.05, 4), "w6": (0.02, 5), "w7": (0.02, 6), "w8": (0.1, 3), "w7_whole": (0.2, 6), "w8_whole": (0.3, 6)}
+MINED = {"w1": (0.01, 4), "w2": (0.01, 4), "w3": (0.05, 3), "w4": (0.008, 3), "w5": (0.05, 4), "w6": (0.02, 5), "w7": (0.2, 6), "w8": (0.3, 6)}
+#: Low thresholds: name, workload, threshold, and a size beyond every large set.
+LOW = {"low_w1": ("w1", 0.005, 4), "low_w4": ("w4", 0.005, 3), "low_w5": ("w5", 0.02, 5)}
 
 
 def _baskets(w: str) -> Query:
@@ -33,20 +35,20 @@ def _answer(df: DataFrame) -> DataFrame:
     return df.select("itemset", F.col("size").cast("int").alias("size"), F.col("support_count").cast("bigint").alias("support_count"), "support")
 
 
-def _mine(w: str, mode: str, **options) -> Query:
+def _mine(w: str, mode: str, sigma: float | None = None, **options) -> Query:
     def query(spark: SparkSession, d: str) -> DataFrame:
         from tidemine.plans.miner import mine
 
-        return _answer(mine(_baskets(w)(spark, d), MINED[w][0], mode, **options).frequent)
+        return _answer(mine(_baskets(w)(spark, d), sigma or MINED[w][0], mode, **options).frequent)
 
     return query
 
 
-def _baseline(w: str, name: str, **options) -> Query:
+def _baseline(w: str, name: str, sigma: float | None = None, **options) -> Query:
     def query(spark: SparkSession, d: str) -> DataFrame:
         from tidemine.baselines import miners
 
-        return _answer(getattr(miners, name)(_stored(w, spark, d), MINED[w][0], **options).frequent)
+        return _answer(getattr(miners, name)(_stored(w, spark, d), sigma or MINED[w][0], **options).frequent)
 
     return query
 
@@ -218,22 +220,82 @@ def alloc_by_threshold(spark: SparkSession, d: str) -> DataFrame:
     return out
 
 
+def scans_by_threshold(spark: SparkSession, d: str) -> DataFrame:
+    """Scans and itemsets of the level-wise baseline as the threshold falls."""
+    from tidemine.baselines.miners import levelwise
+
+    tables: dict[str, DataFrame] = {}
+    rows = []
+    for w, s, _ in queries_sql.SCANNED:
+        m = levelwise(tables.setdefault(w, _stored(w, spark, d)), s)
+        rows.append((w, s, m.scans, m.itemsets_allocated))
+    return spark.createDataFrame(rows, "workload string, threshold double, scans double, itemsets bigint")
+
+
 def comparison(spark: SparkSession, d: str) -> DataFrame:
-    """Scans and itemsets of the three miners as the threshold falls."""
+    """Scans, and itemsets held at once, of the two-pass miner's modes and of the baselines as the threshold falls.
+
+    All candidates count while they are counted. scans are reads of the table; counted is what all of block mode's jobs went through, a held block's rows again for each job.
+    """
     from tidemine.baselines.miners import interleaved, levelwise
     from tidemine.operators.measures import memory_ratio
     from tidemine.plans.miner import mine
 
     rows = []
-    for w, thresholds in (("w1", (0.02, 0.01)), ("w4", (0.008, 0.0065))):
+    for w, thresholds in (("w1", (0.02, 0.01, 0.005)), ("w4", (0.008, 0.005))):
         baskets = _stored(w, spark, d)
         for s in thresholds:
-            own, level, inter = mine(baskets, s, "block"), levelwise(baskets, s), interleaved(baskets, s)
-            rows.append((w, s, own.scans, level.scans, inter.scans, own.itemsets_peak, level.itemsets_allocated, inter.itemsets_allocated, memory_ratio(level.itemsets_allocated, own.itemsets_peak)))
-    return spark.createDataFrame(rows, "workload string, threshold double, scans_two_pass double, scans_levelwise double, scans_interleaved double, peak_two_pass bigint, alloc_levelwise bigint, alloc_interleaved bigint, memory_ratio double")
+            level = levelwise(baskets, s)
+            runs = [(mode, r.scans, r.counted, r.itemsets_peak) for mode in ("exact", "block", "segment") for r in [mine(baskets, s, mode)]]
+            runs.append(("level-wise", level.scans, level.scans, level.itemsets_allocated))
+            if w == "w1" or s > 0.005:  # beyond it the baseline's candidates are too many to be listed
+                inter = interleaved(baskets, s)
+                runs.append(("interleaved", inter.scans, inter.scans, inter.itemsets_allocated))
+            rows += [(w, s, name, scans, counted, held, float(memory_ratio(level.itemsets_allocated, held))) for name, scans, counted, held in runs]
+    return spark.createDataFrame(rows, "workload string, threshold double, miner string, scans double, counted double, itemsets bigint, fewer_than_levelwise double")
+
+
+def candidate_pairs(spark: SparkSession, d: str) -> DataFrame:
+    from pyspark.sql import functions as F
+
+    from tidemine.operators import measures
+
+    singles = _mine("w1", "block")(spark, d).where("size = 1").agg(F.count("*").alias("singles"))
+    return singles.select("singles", measures.candidate_pairs(F.col("singles")).alias("pairs"))
+
+
+def tall_items(spark: SparkSession, d: str) -> DataFrame:
+    from tidemine.operators.baskets import tall
+
+    return tall(_baskets("w6")(spark, d))
+
+
+def sink_lattice(spark: SparkSession, d: str) -> DataFrame:
+    """The single items of a lattice that was written by size and read again."""
+    from tidemine.functions.schedule import constant
+    from tidemine.functions.storage import shared_path
+    from tidemine.operators.firstpass import trace
+    from tidemine.sources.tables import write_lattice
 
+    path = shared_path(spark, "lattice")
+    write_lattice(trace(_baskets("w6")(spark, d), constant(0.02), prune="never"), path)
+    return spark.read.parquet(path).where("size = 1").select("itemset", "seen", "entered_at", "missed_max")
 
-def _snapshots(spark: SparkSession, d: str, w: str = "w3") -> tuple[DataFrame, DataFrame]:
+
+def sink_rules(spark: SparkSession, d: str) -> DataFrame:
+    """Rules that were written as JSON and read again."""
+    from tidemine.functions.storage import shared_path
+    from tidemine.sources.tables import write_rules
+
+    path, rules = shared_path(spark, "rules"), _rules("w6", 0.2)(spark, d)
+    write_rules(rules, path)
+    return spark.read.schema(rules.schema).json(path)
+
+
+PRUNE_EVERY = 500
+
+
+def _snapshots(spark: SparkSession, d: str, w: str) -> tuple[DataFrame, DataFrame]:
     """Lattices at 20 %, 40 % and the end, and the large sets."""
     from tidemine.functions.schedule import constant
     from tidemine.functions.storage import stored
@@ -242,26 +304,34 @@ def _snapshots(spark: SparkSession, d: str, w: str = "w3") -> tuple[DataFrame, D
 
     baskets = _stored(w, spark, d)
     n = baskets.count()
-    return stored(trace(baskets, constant(MINED[w][0]), at=(n // 5, 2 * n // 5), prune_every=500)), mine(baskets, MINED[w][0]).frequent
+    return stored(trace(baskets, constant(MINED[w][0]), at=(n // 5, 2 * n // 5), prune_every=PRUNE_EVERY)), mine(baskets, MINED[w][0]).frequent
 
 
-def _measure(name: str) -> Query:
+def _measure(name: str, w: str) -> Query:
     def query(spark: SparkSession, d: str) -> DataFrame:
         from tidemine.operators import measures
         from tidemine.operators.lattice import likely_large
 
-        snapshots, frequent = _snapshots(spark, d)
+        snapshots, frequent = _snapshots(spark, d, w)
         if name == "interval_width":
             return measures.width(likely_large(snapshots), ["at_tx"])
         if name == "width_below":
             return measures.width_below(likely_large(snapshots), 0.001, ["at_tx"])
-        if name == "churn":
-            return measures.churn(snapshots)
         return getattr(measures, name)(snapshots, frequent)
 
     return query
 
 
+def churn(spark: SparkSession, d: str) -> DataFrame:
+    """What part of the lattice is new after each prune, against the lattice after the prune before."""
+    from tidemine.functions.schedule import constant
+    from tidemine.functions.storage import stored
+    from tidemine.operators import measures
+    from tidemine.operators.firstpass import trace
+
+    return measures.churn(stored(trace(_stored("w3", spark, d), constant(MINED["w3"][0]), snapshot_every=PRUNE_EVERY, prune_every=PRUNE_EVERY)))
+
+
 def sampling_w1(spark: SparkSession, d: str) -> DataFrame:
     from tidemine.baselines.miners import sampling
 
@@ -274,13 +344,6 @@ def bruteforce_w6(spark: SparkSession, d: str) -> DataFrame:
     return bruteforce(_baskets("w6")(spark, d))
 
 
-def bruteforce_all_w6(spark: SparkSession, d: str) -> DataFrame:
-    """Sets of all sizes, up to the five kinds of events; bruteforce_w6 stops at four."""
-    from tidemine.baselines.miners import bruteforce
-
-    return bruteforce(_baskets("w6")(spark, d), 5)
-
-
 def rescan_w6(spark: SparkSession, d: str) -> DataFrame:
     """How many large sets a user finds who tries three thresholds."""
     from tidemine.baselines.miners import rescan
@@ -296,27 +359,36 @@ def queries() -> dict[str, Query]:
         out[f"baskets_{w}"] = _printed(w)
         out[f"levelwise_{w}"] = _baseline(w, "levelwise")
         out[f"mine_{w}"] = _mine(w, "block")
-    for w in ("w1", "w2", "w6", "w7", "w7_whole"):
+        out[f"interleaved_{w}"] = _baseline(w, "interleaved")
+    for w in ("w1", "w2", "w6", "w7"):
         out[f"mine_exact_{w}"] = _mine(w, "exact")
         out[f"mine_segment_{w}"] = _mine(w, "segment", segments=4)
+    for name, (w, sigma, _) in LOW.items():
+        out[f"mine_{name}"] = _mine(w, "block", sigma)
+        out[f"mine_segment_{name}"] = _mine(w, "segment", sigma)
+        out[f"levelwise_{name}"] = _baseline(w, "levelwise", sigma)
+    out["mine_auto_w1"] = _mine("w1", "block", second_pass="auto", max_width=0.0)
+    out["mine_slack_w1"] = _mine("w1", "exact", slack=Fraction(9, 10))
+    out["mine_forward_w1"] = _mine("w1", "exact", forward_prune=True)
+    out["mine_waves_w1"] = _mine("w1", "block", waves=4, forward_prune=True)
     for w in ("w1", "w6"):
-        out[f"interleaved_{w}"] = _baseline(w, "interleaved")
         out[f"builtin_tree_{w}"] = _baseline(w, "builtin_tree")
         out[f"lattice_pairs_noprune_{w}"] = _lattice(w, 2, 0.02)
         out[f"lattice_singletons_{w}"] = _lattice(w, 1, 0.02)
     out["lattice_triples_noprune_w6"] = _lattice("w6", 3, 0.02)
-    for w in ("w1", "w2", "w5", "w6", "w7", "w7_whole"):
+    for w in ("w1", "w2", "w5", "w6", "w7"):
         out[f"interval_audit_{w}"] = _audit(w)
     for w, c in (("w1", 0.1), ("w2", 0.2), ("w6", 0.2)):
         out[f"rules_exact_{w}"] = _rules(w, c)
-    for name in ("recall_by_prefix", "recall_filtered", "interval_width", "width_below", "churn", "eventually_small"):
-        out[name] = _measure(name)
+    for name in ("recall_by_prefix", "recall_filtered", "interval_width", "width_below", "eventually_small"):
+        out[name] = _measure(name, "w3")
+        out[f"{name}_w5"] = _measure(name, "w5")
     out["guarantee_constant"] = _guarantee(_constant, 10, GUARANTEE_AT)
     out["guarantee_changing"] = _guarantee(_changing, 10, GUARANTEE_AT)
-    for f in (worked_example, ceiling_steps, slack_schedule, crossings, attached_thresholds, rules_topk, rules_by_consequent, rules_online, large_by_size, alloc_levelwise, alloc_by_threshold, comparison, sampling_w1, bruteforce_w6, bruteforce_all_w6, rescan_w6):
+    for f in (worked_example, ceiling_steps, slack_schedule, crossings, attached_thresholds, rules_topk, rules_by_consequent, rules_online, large_by_size, alloc_levelwise, alloc_by_threshold, scans_by_threshold, comparison, candidate_pairs, tall_items, churn, sink_lattice, sink_rules, sampling_w1, bruteforce_w6, rescan_w6):
         out[f.__name__] = f
     return out | operator_queries.queries()
 
 
 def oracle_sql() -> dict[str, str]:
-    return queries_sql.oracle_sql(MINED) | operator_queries.oracle_sql()
+    return queries_sql.oracle_sql(MINED, LOW) | operator_queries.oracle_sql()

@@ -7,10 +7,8 @@ PERIOD = "((year(o_orderdate) - 1995) // 2)"
 WORDS = "list_filter(string_split_regex(lower({}), '[^a-z]+'), lambda x: length(x) >= 4)"
 
 
-#: The first 12 distinct of the words w; list_distinct keeps no order, so places are compared.
-FIRST_WORDS = "list_slice(list_filter(w, lambda x, i: list_position(w, x) = i), 1, 12)"
-
-
+#: Workload, threshold, and a level beyond the last with candidates, for the level-wise scans as the threshold falls.
+SCANNED = (("w1", 0.02, 4), ("w1", 0.01, 4), ("w1", 0.005, 5), ("w2", 0.02, 4), ("w2", 0.01, 4), ("w4", 0.008, 3), ("w4", 0.0065, 3), ("w4", 0.005, 3))
 #: For each workload: transaction id, item, two order columns, and where from.
 TALL = {
     "w1": f"SELECT CAST(l_orderkey AS VARCHAR) tx_id, p_brand item, o_orderdate o0, o_orderkey o1 FROM {ORDER_LINES} JOIN part ON l_partkey = p_partkey",
@@ -19,10 +17,8 @@ TALL = {
     "w4": f"SELECT o_custkey || '-' || {PERIOD} tx_id, CAST(l_partkey AS VARCHAR) item, {PERIOD} o0, o_custkey o1 FROM {ORDER_LINES}",
     "w5": "SELECT l_orderkey || '-' || l_linenumber tx_id, unnest(['rf=' || l_returnflag, 'ls=' || l_linestatus, 'disc=' || CAST(round(l_discount * 100) AS INT), 'tax=' || CAST(round(l_tax * 100) AS INT), 'yr=' || year(l_shipdate), 'ty=' || p_type]) item, l_shipdate o0, l_orderkey o1, l_linenumber o2 FROM lineitem JOIN part ON l_partkey = p_partkey",
     "w6": "SELECT user_id || '-' || CAST(CAST(ts AS DATE) AS VARCHAR) tx_id, event_type item, CAST(ts AS DATE) o0, user_id o1 FROM events",
-    "w7": f"SELECT CAST(doc_id AS VARCHAR) tx_id, unnest({FIRST_WORDS}) item, doc_id o0, doc_id o1 FROM (SELECT doc_id, {WORDS.format('text')} w FROM documents)",
-    "w7_whole": f"SELECT CAST(doc_id AS VARCHAR) tx_id, unnest(list_distinct(w)) item, doc_id o0, doc_id o1 FROM (SELECT doc_id, {WORDS.format('text')} w FROM documents)",
-    "w8_whole": f"SELECT CAST(conv_id AS VARCHAR) tx_id, unnest(list_distinct(w)) item, conv_id o0, conv_id o1 FROM (SELECT conv_id, {WORDS.format("string_agg(text, ' ' ORDER BY turn)")} w FROM conversations GROUP BY conv_id)",
-    "w8": f"SELECT CAST(conv_id AS VARCHAR) tx_id, unnest({FIRST_WORDS}) item, conv_id o0, conv_id o1 FROM (SELECT conv_id, {WORDS.format("string_agg(text, ' ' ORDER BY turn)")} w FROM conversations GROUP BY conv_id)",
+    "w7": f"SELECT CAST(doc_id AS VARCHAR) tx_id, unnest(list_distinct(w)) item, doc_id o0, doc_id o1 FROM (SELECT doc_id, {WORDS.format('text')} w FROM documents)",
+    "w8": f"SELECT CAST(conv_id AS VARCHAR) tx_id, unnest(list_distinct(w)) item, conv_id o0, conv_id o1 FROM (SELECT conv_id, {WORDS.format("string_agg(text, ' ' ORDER BY turn)")} w FROM conversations GROUP BY conv_id)",
 }
 
 
@@ -40,10 +36,10 @@ def _ppb(sigma: float) -> int:
     return round(sigma * 10**9)
 
 
-def large(w: str, sigma: float, size: int) -> str:
-    """WITH entries up to ``frequent`` (itemset, size, support_count, support), by self-joins over large items."""
+def large(w: str, sigma: float, size: int, only: str = "true") -> str:
+    """WITH entries up to ``frequent`` (itemset, size, support_count, support), by self-joins over large items; of the transactions ``only``."""
     ppb = _ppb(sigma)
-    out = f"{base(w)}, n AS (SELECT count(*) n FROM tx), f AS (SELECT item, count(*) c FROM t GROUP BY item HAVING count(*) * 1000000000 >= {ppb} * (SELECT n FROM n)), u AS (SELECT tx_index, item FROM t SEMI JOIN f USING (item))"
+    out = f"{base(w)}, n AS (SELECT count(*) n FROM tx WHERE {only}), f AS (SELECT item, count(*) c FROM t WHERE {only} GROUP BY item HAVING count(*) * 1000000000 >= {ppb} * (SELECT n FROM n)), u AS (SELECT tx_index, item FROM t SEMI JOIN f USING (item) WHERE {only})"
     parts = ["SELECT item itemset, 1 size, c support_count FROM f"]
     for k in range(2, size + 1):
         joins = "u a1 " + " ".join(f"JOIN u a{j} ON a{j}.tx_index = a1.tx_index AND a{j}.item > a{j - 1}.item" for j in range(2, k + 1))
@@ -52,6 +48,17 @@ def large(w: str, sigma: float, size: int) -> str:
     return f"{out}, frequent AS (SELECT itemset, size, support_count, CAST(support_count AS DOUBLE) / (SELECT n FROM n) support FROM ({' UNION ALL '.join(parts)}))"
 
 
+def levels(w: str, sigma: float, size: int) -> str:
+    """WITH entries up to ``levels`` (level, candidates): the items, pairs of large items, and larger sets all of whose parts are large."""
+    parts = ["SELECT 1 AS level, count(DISTINCT item) candidates FROM t", "SELECT 2, count(*) * (count(*) - 1) // 2 FROM frequent WHERE size = 1"]
+    for k in range(3, size + 1):
+        sets = f"(SELECT string_split(itemset, '|') p FROM frequent WHERE size = {k - 1})"
+        joined = f"SELECT list_append(a.p, b.p[{k - 1}]) v FROM {sets} a JOIN {sets} b ON a.p[1:{k - 2}] = b.p[1:{k - 2}] AND a.p[{k - 1}] < b.p[{k - 1}]"
+        whole = " AND ".join(f"list_concat(v[1:{j}], v[{j + 2}:{k}]) IN (SELECT p FROM {sets})" for j in range(k - 2))
+        parts.append(f"SELECT {k}, count(*) FROM ({joined}) WHERE {whole}")
+    return f"{large(w, sigma, size)}, every AS ({' UNION ALL '.join(parts)}), levels AS (SELECT * FROM every WHERE candidates > 0)"
+
+
 def rules(w: str, sigma: float, size: int, confidence: float) -> str:
     """WITH entries up to ``rules``."""
     return (
@@ -97,15 +104,18 @@ def _triples(w: str, sigma: float) -> str:
     )
 
 
-def oracle_sql(mined: dict[str, tuple[float, int]]) -> dict[str, str]:
+def oracle_sql(mined: dict[str, tuple[float, int]], low: dict[str, tuple[str, float, int]]) -> dict[str, str]:
     out: dict[str, str] = {}
     for w, (s, k) in mined.items():
         answer = f"WITH {large(w, s, k)} SELECT itemset, size, support_count, support FROM frequent"
         out[f"baskets_{w}"] = printed(w)
-        for name in ("levelwise", "mine", "mine_exact", "mine_segment", "interleaved", "builtin_tree"):
-            if name in ("levelwise", "mine") or (w in ("w1", "w2", "w6", "w7", "w7_whole") and name.startswith("mine_")) or w in ("w1", "w6"):
-                out[f"{name}_{w}"] = answer
-        if w in ("w1", "w2", "w5", "w6", "w7", "w7_whole"):
+        for name in ("levelwise", "mine", "interleaved"):
+            out[f"{name}_{w}"] = answer
+        if w in ("w1", "w6"):
+            out[f"builtin_tree_{w}"] = answer
+        if w in ("w1", "w2", "w6", "w7"):
+            out[f"mine_exact_{w}"] = out[f"mine_segment_{w}"] = answer
+        if w in ("w1", "w2", "w5", "w6", "w7"):
             out[f"interval_audit_{w}"] = f"WITH {large(w, s, k)} SELECT itemset, support_count n_true, true inside FROM frequent"
     for w in ("w1", "w6"):
         out[f"lattice_singletons_{w}"] = f"WITH {base(w)} SELECT item itemset, count(*) seen, min(tx_index) entered_at, CAST(0 AS BIGINT) missed_max FROM t GROUP BY item"
@@ -118,11 +128,24 @@ def oracle_sql(mined: dict[str, tuple[float, int]]) -> dict[str, str]:
     out["large_by_size"] = f"WITH {large('w5', *mined['w5'])} SELECT size, count(*) n_large FROM frequent GROUP BY size"
     out["alloc_by_threshold"] = " UNION ALL ".join(f"(WITH {base('w4')}, c AS (SELECT item, count(*) n FROM t GROUP BY item HAVING count(*) * 1000000000 >= {_ppb(s)} * (SELECT count(*) FROM tx)) SELECT CAST({s} AS DOUBLE) threshold, count(*) singles, count(*) * (count(*) - 1) // 2 pairs FROM c)" for s in (0.008, 0.005, 0.001))
     out["rescan_w6"] = " UNION ALL ".join(f"(WITH {large('w6', s, 5)} SELECT CAST({s} AS DOUBLE) threshold, count(*) n_large FROM frequent)" for s in (0.3, 0.1, 0.02))
-    keys = [" || '|' || ".join(f"a{j}.item" for j in range(1, k + 1)) for k in range(1, 5)]
-    joins = ["t a1 " + " ".join(f"JOIN t a{j} ON a{j}.tx_index = a1.tx_index AND a{j}.item > a{j - 1}.item" for j in range(2, k + 1)) for k in range(1, 5)]
+    for name, (w, sigma, size) in low.items():
+        answer = f"WITH {large(w, sigma, size)} SELECT itemset, size, support_count, support FROM frequent"
+        out[f"mine_{name}"] = out[f"mine_segment_{name}"] = out[f"levelwise_{name}"] = answer
+    for name in ("mine_auto", "mine_slack", "mine_forward", "mine_waves"):
+        out[f"{name}_w1"] = out["mine_w1"]
+    out["alloc_levelwise"] = f"WITH {levels('w5', 0.05, 4)} SELECT CAST(level AS INT) AS level, CAST(candidates AS BIGINT) candidates FROM levels"
+    out["scans_by_threshold"] = " UNION ALL ".join(f"(WITH {levels(w, s, k)} SELECT '{w}' workload, CAST({s} AS DOUBLE) threshold, CAST(count(*) AS DOUBLE) scans, CAST(sum(candidates) AS BIGINT) itemsets FROM levels)" for w, s, k in SCANNED)
+    out["candidate_pairs"] = f"WITH {large('w1', 0.01, 1)} SELECT count(*) singles, count(*) * (count(*) - 1) // 2 pairs FROM frequent"
+    out["tall_items"] = f"WITH {base('w6')} SELECT tx_index, item FROM t"
+    drawn = "CAST('0x' || substr(md5(CAST(tx_index AS VARCHAR) || '-0'), 1, 8) AS BIGINT) % 1000000 < 300000"
+    out["sampling_w1"] = f"WITH {large('w1', 0.01, 4, drawn)} SELECT itemset, size, support_count, support FROM frequent"
+    past = "CAST(9999 AS BIGINT) * (12500000 - 9000000) + 11000000000"
+    out["slack_schedule"] = f"SELECT CAST(a AS BIGINT) from_tx, CAST(b AS BIGINT) user_ppb, CAST(c AS BIGINT) supplied_ppb FROM (SELECT 1 a, 7500000 b, 6750000 c UNION ALL SELECT 5000, 12500000, 12500000 UNION ALL SELECT 10000, 10000000, 9000000 UNION ALL SELECT CAST(ceil(({past}) / 1000000.0) AS BIGINT) + 1, 10000000, 10000000)"
+    out["sink_lattice"] = out["lattice_singletons_w6"]
+    out["sink_rules"] = out["rules_exact_w6"]
+    keys = [" || '|' || ".join(f"a{j}.item" for j in range(1, k + 1)) for k in range(1, 6)]
+    joins = ["t a1 " + " ".join(f"JOIN t a{j} ON a{j}.tx_index = a1.tx_index AND a{j}.item > a{j - 1}.item" for j in range(2, k + 1)) for k in range(1, 6)]
     out["bruteforce_w6"] = f"WITH {base('w6')} " + " UNION ALL ".join(f"SELECT {key} itemset, {k} size, count(*) n_true FROM {join} GROUP BY itemset" for k, (key, join) in enumerate(zip(keys, joins, strict=True), 1))
-    five = "t a1 " + " ".join(f"JOIN t a{j} ON a{j}.tx_index = a1.tx_index AND a{j}.item > a{j - 1}.item" for j in range(2, 6))
-    out["bruteforce_all_w6"] = f"{out['bruteforce_w6']} UNION ALL SELECT {" || '|' || ".join(f'a{j}.item' for j in range(1, 6))} itemset, 5 size, count(*) n_true FROM {five} GROUP BY itemset"
     out["worked_example"] = "SELECT * FROM (VALUES " + ", ".join(f"({at}, '{s}', {m}, {e}, {c})" for at, s, m, e, c in _EXAMPLE) + ") v(at_tx, itemset, missed_max, entered_at, seen)"
     out["worked_example"] = out["worked_example"].replace("SELECT *", "SELECT CAST(at_tx AS BIGINT) at_tx, itemset, CAST(missed_max AS BIGINT) missed_max, CAST(entered_at AS BIGINT) entered_at, CAST(seen AS BIGINT) seen")
     out["ceiling_steps"] = "WITH r(from_tx, sigma_ppb) AS (VALUES (1, 7500000), (5000, 12500000), (10000, 10000000)) SELECT CAST(from_tx AS BIGINT) from_tx, CAST(coalesce(lead(from_tx) OVER (ORDER BY from_tx) - 1, 50000) AS BIGINT) to_tx, CAST(sigma_ppb AS BIGINT) sigma_ppb, CAST(max(sigma_ppb) OVER (ORDER BY from_tx ROWS BETWEEN CURRENT ROW AND UNBOUNDED FOLLOWING) AS BIGINT) ceil_ppb FROM r"

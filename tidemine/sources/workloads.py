@@ -10,7 +10,7 @@ from pyspark.sql import functions as F
 from tidemine.operators.baskets import from_array, from_attributes, from_rows
 from tidemine.sources.tables import load
 
-TOKENS, TOKEN_LENGTH = 12, 4
+TOKEN_LENGTH = 4
 
 
 def _lines(spark: SparkSession, d: str, columns: list[str]) -> DataFrame:
@@ -65,41 +65,18 @@ def all_tokens(text: Column) -> Column:
     return F.array_distinct(words)
 
 
-def first_tokens(text: Column) -> Column:
-    """The first of all_tokens: a prefix of the text."""
-    return F.slice(all_tokens(text), 1, TOKENS)
-
-
-def _documents(spark: SparkSession, d: str, tokens: Callable[[Column], Column]) -> DataFrame:
-    return from_array(load(spark, d, "documents", ["doc_id", "text"]).withColumn("tokens", tokens(F.col("text"))), "tokens", ["doc_id"], ["doc_id"])
-
-
-def _conversations(spark: SparkSession, d: str, tokens: Callable[[Column], Column]) -> DataFrame:
-    turns = load(spark, d, "conversations", ["conv_id", "turn", "text"]).groupBy("conv_id").agg(F.array_sort(F.collect_list(F.struct("turn", "text"))).alias("turns"))
-    text = F.array_join(F.transform("turns", lambda t: t["text"]), " ")
-    return from_array(turns.select("conv_id", tokens(text).alias("tokens")), "tokens", ["conv_id"], ["conv_id"])
-
-
 def w7(spark: SparkSession, d: str) -> DataFrame:
-    """The first 12 words of a document; w7_whole has all."""
-    return _documents(spark, d, first_tokens)
-
-
-def w8(spark: SparkSession, d: str) -> DataFrame:
-    """The first 12 words of a conversation; w8_whole has all."""
-    return _conversations(spark, d, first_tokens)
-
-
-def w7_whole(spark: SparkSession, d: str) -> DataFrame:
     """All words of a document."""
-    return _documents(spark, d, all_tokens)
+    return from_array(load(spark, d, "documents", ["doc_id", "text"]).withColumn("tokens", all_tokens(F.col("text"))), "tokens", ["doc_id"], ["doc_id"])
 
 
-def w8_whole(spark: SparkSession, d: str) -> DataFrame:
+def w8(spark: SparkSession, d: str) -> DataFrame:
     """All words of a conversation."""
-    return _conversations(spark, d, all_tokens)
+    turns = load(spark, d, "conversations", ["conv_id", "turn", "text"]).groupBy("conv_id").agg(F.array_sort(F.collect_list(F.struct("turn", "text"))).alias("turns"))
+    text = F.array_join(F.transform("turns", lambda t: t["text"]), " ")
+    return from_array(turns.select("conv_id", all_tokens(text).alias("tokens")), "tokens", ["conv_id"], ["conv_id"])
 
 
-WORKLOADS: dict[str, Callable[[SparkSession, str], DataFrame]] = {"w1": w1, "w2": w2, "w3": w3, "w4": w4, "w5": w5, "w6": w6, "w7": w7, "w8": w8, "w7_whole": w7_whole, "w8_whole": w8_whole}
+WORKLOADS: dict[str, Callable[[SparkSession, str], DataFrame]] = {"w1": w1, "w2": w2, "w3": w3, "w4": w4, "w5": w5, "w6": w6, "w7": w7, "w8": w8}
 #: Thresholds at which the large sets at sf0.01 are known.
-THRESHOLDS = {"w1": 0.01, "w2": 0.01, "w3": 0.05, "w4": 0.008, "w5": 0.05, "w6": 0.02, "w7": 0.02, "w8": 0.1, "w7_whole": 0.2, "w8_whole": 0.3}
+THRESHOLDS = {"w1": 0.01, "w2": 0.01, "w3": 0.05, "w4": 0.008, "w5": 0.05, "w6": 0.02, "w7": 0.2, "w8": 0.3}
