@@ -38,11 +38,11 @@ def main() -> None:
 
     for w in ("w1", "w3", "w4", "w7"):
         tables[w] = timed(f"baskets_{w}", lambda w=w: stored(WORKLOADS[w](spark, SF_DIR)))
-    for w, s in (("w1", 0.01), ("w3", 0.02), ("w4", 0.0008), ("w7", 0.01)):
+    for w, s in (("w1", 0.01), ("w3", 0.02), ("w4", 0.0008), ("w7", 0.2)):
         b, own = tables[w], {}
         for mode in ("block", "segment"):
             r = timed(f"mine_{mode}_{w}", lambda b=b, s=s, mode=mode: (lambda x: (x, x.frequent.count()))(mine(b, s, mode)))
-            own[mode] = {"large": r[1], "scans": round(r[0].scans, 3), "peak": r[0].itemsets_peak}
+            own[mode] = {"large": r[1], "scans": round(r[0].scans, 3), "counted": round(r[0].counted, 3), "peak": r[0].itemsets_peak}
         level = timed(f"levelwise_{w}", lambda b=b, s=s: (lambda x: (x, x.frequent.count()))(miners.levelwise(b, s)))
         own["levelwise"] = {"large": level[1], "scans": level[0].scans, "allocated": level[0].itemsets_allocated}
         own["transactions"] = level[0].n
@@ -50,10 +50,10 @@ def main() -> None:
         measured[w] = own | {"threshold": s}
     inter = timed("interleaved_w1", lambda: miners.interleaved(tables["w1"], 0.01))
     measured["w1"]["interleaved"] = {"scans": round(inter.scans, 3), "allocated": inter.itemsets_allocated}
-    n = tables["w7"].count()
-    snapshots = timed("trace_w7", lambda: stored(firstpass.trace(tables["w7"], constant(0.01), at=(n // 5, 2 * n // 5))))
-    large = mine(tables["w7"], 0.01).frequent
-    measured["convergence_w7"] = {
+    n = tables["w1"].count()
+    snapshots = timed("trace_w1", lambda: stored(firstpass.trace(tables["w1"], constant(0.01), at=(n // 5, 2 * n // 5))))
+    large = mine(tables["w1"], 0.01).frequent
+    measured["convergence_w1"] = {
         "recall": {r.at_tx: round(r.recall, 4) for r in measures.recall_by_prefix(snapshots, large).collect()},
         "filtered": {r.at_tx: [round(r.recall, 4), round(r.size_share, 4)] for r in measures.recall_filtered(snapshots, large).collect()},
         "width": {r.at_tx: [round(r.mean_width, 6), round(r.median_width, 6)] for r in measures.width(likely_large(snapshots), ["at_tx"]).collect()},
