@@ -80,3 +80,11 @@ def test_snapshots(w6):
     assert recall[-1] == 1.0
     assert measures.churn(rows).count() == len(recall) - 1
     assert 0 <= measures.width(rows).first().mean_width < 1
+
+
+def test_blocks_grow_with_the_sequence():
+    from tidemine.operators.firstpass import default_block
+
+    sizes = [default_block(1_000, n) for n in (0, 15_000, 150_000, 500_000, 10**10)]
+    assert sizes == [10_000, 10_000, 37_500, 50_000, 625_000_000]
+    assert default_block(70_000, 150_000) == 70_000

@@ -207,8 +207,11 @@ def least_block(sigma_ppb: int) -> int:
 
 
 def default_block(need: int, n: int) -> int:
-    """Transactions in a block: enough for the threshold, and no more than some sixteen blocks however long the sequence."""
-    return max(need, 10_000, -(-n // 16))
+    """Transactions in a block: enough for the threshold, and no more than some sixteen blocks however long the sequence.
+
+    Short blocks cost more in jobs than in counting, so below 50,000 transactions a block is a quarter of the sequence, or 10,000.
+    """
+    return max(need, min(50_000, max(10_000, -(-n // 4))), -(-n // 16))
 
 
 def run(baskets: DataFrame, schedule: Schedule | float, mode: str = "exact", cascade: bool | None = None, block_size: int | None = None, segments: int = 8, max_size: int | None = None, prune="period", n: int | None = None, on_block=None) -> FirstPass:
