@@ -183,3 +183,15 @@ def run_to_end(spark: SparkSession, df: DataFrame, name: str, checkpoint: str, m
         on_start(q)
     q.awaitTermination()
     return spark.table(name)
+
+
+def complete_to_files(spark: SparkSession, df: DataFrame, path: str, checkpoint: str) -> DataFrame:
+    """All rows of a stream's aggregate over everything it has now, written by the executors; nothing of it is on the driver."""
+    last: list[int] = []
+
+    def write(rows: DataFrame, batch_id: int) -> None:
+        rows.write.mode("overwrite").parquet(f"{path}/{batch_id}")
+        last.append(batch_id)
+
+    df.writeStream.foreachBatch(write).outputMode("complete").option("checkpointLocation", checkpoint).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(df.schema).parquet(f"{path}/{last[-1]}") if last else spark.createDataFrame([], df.schema)
