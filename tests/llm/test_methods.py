@@ -419,3 +419,15 @@ def test_scratch_needs_a_shared_folder_on_a_cluster(spark, monkeypatch):
 def test_queries_are_those_of_the_operators():
     assert [int(re.match(r"op(\d+)_", q).group(1)) for q in queries.queries() if q != "pipeline"] == list(range(1, 11))
     assert tree_tokenizer.AGREEING >= 1
+
+
+def test_a_set_meets_each_of_its_buckets_once(spark):
+    """The large buckets' join has a row for each first sample, whatever a set sampled next."""
+    from tidemine.llm import chosen_path
+
+    docs = spark.createDataFrame([(i, i, " ".join(f"w{k + (i if k == 7 else 0)}" for k in range(120))) for i in range(30)] + [(30, 30, None)], "id bigint, text_hash bigint, text string")
+    rows = chosen_path._signatures(docs, 5, 0.8, 11).collect()
+    met = [[p["p1"] for p in r["paths"]] for r in rows]
+    assert all(len(m) == len(set(m)) for m in met) and sum(map(len, met)) > 100
+    assert sum(len(p["p2"]) for r in rows for p in r["paths"]) > sum(map(len, met))  # nothing of the second samples is lost
+    assert all(p["p2"] and len(p["p2"]) == len(set(p["p2"])) for r in rows for p in r["paths"] if p["p2"]) and not rows[30]["paths"]

@@ -101,7 +101,7 @@ def _sets_of(texts: list[str | None], words: int) -> tuple[np.ndarray, np.ndarra
 
 
 def _signatures(docs: DataFrame, words: int, similarity: float, runs: int) -> DataFrame:
-    """(id, text_hash, node, n, sketch, paths): per row its set's hash and size, sketch and the paths of all runs."""
+    """(id, text_hash, node, n, sketch, paths): per row its set's hash and size, sketch and the paths of all runs: each first sample once, with what was sampled next."""
 
     def kernel(batches):
         for part, texts in chunked(batches, "text"):
@@ -134,17 +134,21 @@ def _signatures(docs: DataFrame, words: int, similarity: float, runs: int) -> Da
                 one.append(p1[alone])
                 two.append(np.zeros(len(alone), np.uint64))
             path_of, one, two = np.concatenate(path_of), np.concatenate(one), np.concatenate(two)
-            by = np.argsort(path_of, kind="stable")
-            offsets = np.concatenate([[0], np.cumsum(np.bincount(path_of, minlength=len(texts)))]).astype(np.int32)
-            pairs = pa.StructArray.from_arrays([pa.array(one[by].view(np.int64)), pa.array(two[by].view(np.int64))], ["p1", "p2"])
+            by = np.lexsort((one, path_of))
+            path_of, one, two = path_of[by], one[by], two[by]
+            new = np.flatnonzero(np.append(True, (path_of[1:] != path_of[:-1]) | (one[1:] != one[:-1]))) if len(one) else np.zeros(0, np.int64)
+            more = two != 0
+            inner = np.append(0, np.cumsum(more))[np.append(new, len(one))].astype(np.int32)
+            offsets = np.concatenate([[0], np.cumsum(np.bincount(path_of[new], minlength=len(texts)))]).astype(np.int32)
+            paths = pa.StructArray.from_arrays([pa.array(one[new].view(np.int64)), pa.ListArray.from_arrays(pa.array(inner), pa.array(two[more].view(np.int64)))], ["p1", "p2"])
             yield pa.RecordBatch.from_arrays(
-                [part["id"], part["text_hash"], pa.array(node, pa.int64(), mask=n == 0), pa.array(n, pa.int64()), pa.array([sketch[i * BINS : (i + 1) * BINS].tobytes() for i in range(len(texts))], pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), pairs)],
+                [part["id"], part["text_hash"], pa.array(node, pa.int64(), mask=n == 0), pa.array(n, pa.int64()), pa.array([sketch[i * BINS : (i + 1) * BINS].tobytes() for i in range(len(texts))], pa.binary()), pa.ListArray.from_arrays(pa.array(offsets), paths)],
                 ["id", "text_hash", "node", "n", "sketch", "paths"],
             )
         _words.clear()  # workers live on after a task
         release()
 
-    return docs.mapInArrow(kernel, "id bigint, text_hash bigint, node bigint, n bigint, sketch binary, paths array<struct<p1: bigint, p2: bigint>>")
+    return docs.mapInArrow(kernel, "id bigint, text_hash bigint, node bigint, n bigint, sketch binary, paths array<struct<p1: bigint, p2: array<bigint>>>")
 
 
 def _by_group(batches: Iterator[pa.RecordBatch], keys: list[str], most: int = 20_000) -> Iterator[pd.DataFrame]:
@@ -221,11 +225,12 @@ def _one_each(counts: DataFrame) -> DataFrame:
 
 def _candidate_links(sets: DataFrame, similarity: float, bucket_sets: int) -> DataFrame:
     """Spanning links (a, b) of the sets that meet in a bucket and whose sketches allow the similarity."""
-    first = sets.select("node", F.explode(F.array_distinct(F.transform("paths", lambda p: p["p1"]))).alias("key"))
+    first = sets.select("node", F.explode("paths.p1").alias("key"))
     counts = stored(_bucket_counts(first))
     small = first.join(_one_each(counts.where(F.col("m") <= bucket_sets)).select("key"), "key").select("key", "node", F.lit(1).alias("nb"))
     large = counts.where(F.col("m") > bucket_sets).select(F.col("key").alias("p1"))
-    second = sets.select("node", F.explode("paths").alias("p")).select("node", F.col("p.p1").alias("p1"), F.col("p.p2").alias("key")).where("key <> 0").join(large, "p1").select("node", "key").distinct()
+    # A set meets a large bucket once, whatever it sampled next; only there do its second samples become rows.
+    second = sets.select("node", F.explode("paths").alias("p")).select("node", "p.p1", "p.p2").join(large, "p1").select("node", F.explode("p2").alias("key")).distinct()
     second_counts = _one_each(_bucket_counts(second)).select("key", F.ceil(F.col("m") / bucket_sets).cast("int").alias("nb"))
     # The members of a bucket go to blocks by hash; all rows then take their sketches along.
     rows = small.unionByName(second.join(second_counts, "key").select("key", "node", "nb"))
