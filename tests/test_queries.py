@@ -28,3 +28,19 @@ def test_query_gives_the_rows_of_its_sql(spark, sf, name):
 
 def test_every_sql_has_its_query():
     assert set(oracle_sql()) <= set(queries())
+
+
+def test_only_what_a_measure_needs_is_mined(spark, sf, monkeypatch):
+    """Widths are told by the lattices alone; the large sets of other measures are the same whatever mines them."""
+    from tidemine.plans import miner
+    from tidemine.queries import MINED, _snapshots, _stored
+
+    modes = []
+    mine = miner.mine
+    monkeypatch.setattr(miner, "mine", lambda baskets, sigma, mode="block", **more: modes.append(mode) or mine(baskets, sigma, mode, **more))
+    for name in ("interval_width", "width_below"):
+        assert queries()[name](spark, sf).count() == 3
+    assert not modes
+    snapshots, frequent = _snapshots(spark, sf, "w3")
+    assert modes == ["segment"] and snapshots.select("at_tx").distinct().count() == 3
+    assert sorted(map(tuple, frequent.collect())) == sorted(map(tuple, mine(_stored("w3", spark, sf), MINED["w3"][0], "block").frequent.collect()))
