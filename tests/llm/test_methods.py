@@ -55,6 +55,14 @@ def test_links_of_a_group_over_many_blocks(spark):
     assert [r.n_links for r in rows] == want and {r.class_id for r in rows} == {0}
 
 
+def test_second_samples_become_rows_once(spark, monkeypatch):
+    plans = []
+    monkeypatch.setattr(chosen_path, "stored", lambda df: (plans.append(df._jdf.queryExecution().optimizedPlan().toString()), stored(df))[1])
+    df = spark.createDataFrame([(k, f"{SENTENCE} x{k}") for k in range(40)], "doc_id bigint, text string")
+    assert {r.n_links for r in chosen_path.near_duplicates(df, bucket_sets=8).collect()} == {39}
+    assert sum(len(re.findall(r"Generate explode\(p2", p)) for p in plans) == 1
+
+
 # --- lines
 
 

@@ -230,7 +230,8 @@ def _candidate_links(sets: DataFrame, similarity: float, bucket_sets: int) -> Da
     small = first.join(_one_each(counts.where(F.col("m") <= bucket_sets)).select("key"), "key").select("key", "node", F.lit(1).alias("nb"))
     large = counts.where(F.col("m") > bucket_sets).select(F.col("key").alias("p1"))
     # A set meets a large bucket once, whatever it sampled next; only there do its second samples become rows.
-    second = sets.select("node", F.explode("paths").alias("p")).select("node", "p.p1", "p.p2").join(large, "p1").select("node", F.explode("p2").alias("key")).distinct()
+    # They are stored, since the counts and the rows both need them and would each sample anew.
+    second = stored(sets.select("node", F.explode("paths").alias("p")).select("node", "p.p1", "p.p2").join(large, "p1").select("node", F.explode("p2").alias("key")).distinct())
     second_counts = _one_each(_bucket_counts(second)).select("key", F.ceil(F.col("m") / bucket_sets).cast("int").alias("nb"))
     # The members of a bucket go to blocks by hash; all rows then take their sketches along.
     rows = small.unionByName(second.join(second_counts, "key").select("key", "node", "nb"))
@@ -282,6 +283,7 @@ def _candidate_links(sets: DataFrame, similarity: float, bucket_sets: int) -> Da
     ties = F.transform("others", lambda o: F.struct(F.when(o == F.col("low"), F.col("a")).otherwise(o).alias("a"), F.col("low").alias("b")))
     out = stored(tied.select(F.explode(ties).alias("l")).select("l.a", "l.b").distinct())
     discard(counts)
+    discard(second)
     return out
 
 
