@@ -88,3 +88,12 @@ def test_blocks_grow_with_the_sequence():
     sizes = [default_block(1_000, n) for n in (0, 15_000, 150_000, 500_000, 10**10)]
     assert sizes == [10_000, 10_000, 37_500, 50_000, 625_000_000]
     assert default_block(70_000, 150_000) == 70_000
+
+
+def test_a_block_of_one_file_is_dealt_over_the_cores(spark, monkeypatch):
+    one = spark.range(1, 20_001, 1, 1).selectExpr("id as tx_index", "array('a', case when id % 2 = 0 then 'b' else 'c' end) as items")
+    met, real = [], firstpass.block_counts
+    monkeypatch.setattr(firstpass, "block_counts", lambda rows, *more: (met.append((rows.rdd.getNumPartitions(), rows.count())), real(rows, *more))[1])
+    state, _ = firstpass.run_blocks(one, constant(0.1), 20_000, 10_000)
+    assert met == [(min(2, spark.sparkContext.defaultParallelism), 10_000)] * 2
+    assert {v: numbers[0] for v, *numbers in state.rows()} == {("a",): 20_000, ("b",): 10_000, ("c",): 10_000, ("a", "b"): 10_000, ("a", "c"): 10_000}
