@@ -95,3 +95,22 @@ def test_counts_before_bounds_are_those_of_each_transaction(spark):
     until = [[rnd.randint(0, 520) for _ in range(3)] for _ in sets]
     assert count_before(baskets, sets, until) == [sum(i < u[s] and {*v} <= {*own} for i, s, own in rows) for v, u in zip(sets, until, strict=True)]
     assert count_by_segment(baskets, sets, 3) == {v: [sum(s == k and {*v} <= {*own} for _, s, own in rows) for k in range(3)] for v in sets}
+
+
+def test_the_sets_of_one_file_are_made_once_and_over_all_cores(spark):
+    from pyspark.sql import functions as F
+
+    from tidemine.operators import baskets
+
+    made = spark.sparkContext.accumulator(0)
+
+    @F.udf("array<string>")
+    def words(text):
+        made.add(1)
+        return text.split()
+
+    one = spark.createDataFrame([(i, f"b a w{i}") for i in range(40)], "id int, text string").coalesce(1)
+    assert baskets.dealt(one).rdd.getNumPartitions() == spark.sparkContext.defaultParallelism
+    rows = baskets.from_array(one.withColumn("tokens", words("text")), "tokens", ["id"], ["id"]).orderBy("tx_index").collect()
+    assert [r["items"] for r in rows] == [["a", "b", f"w{i}"] for i in range(40)]
+    assert made.value == 40
