@@ -97,3 +97,33 @@ def test_a_block_of_one_file_is_dealt_over_the_cores(spark, monkeypatch):
     state, _ = firstpass.run_blocks(one, constant(0.1), 20_000, 10_000)
     assert met == [(min(2, spark.sparkContext.defaultParallelism), 10_000)] * 2
     assert {v: numbers[0] for v, *numbers in state.rows()} == {("a",): 20_000, ("b",): 10_000, ("c",): 10_000, ("a", "b"): 10_000, ("a", "c"): 10_000}
+
+
+def test_interleaved_with_pairs_beyond_a_list_is_interleaved(spark, monkeypatch):
+    """Items come to look large at different blocks, and there are large triples: counts, scans and allocations are those of listed pairs."""
+    import random
+
+    rnd = random.Random(8)
+    rows = [(i, sorted({f"x{rnd.randint(0, 30)}" for _ in range(6)} | ({"a", "b", "c", "d"} if i % 4 == 0 or i > 700 else set()))) for i in range(1, 1_001)]
+    baskets = stored(spark.createDataFrame(rows, "tx_index bigint, items array<string>").repartition(3))
+    told = lambda m: (answer(m.frequent), m.scans, m.itemsets_allocated)
+    want = told(miners.interleaved(baskets, 0.15))
+    assert want[0] == answer(miners.levelwise(baskets, 0.15).frequent) and any(v.count("|") == 3 for v, _ in want[0])
+    monkeypatch.setattr(miners, "LISTED_PAIRS", 100)
+    assert told(miners.interleaved(baskets, 0.15)) == want
+
+
+def test_the_comparison_has_every_miner_at_every_threshold(spark, sf, monkeypatch):
+    from types import SimpleNamespace
+
+    from tidemine.plans import miner
+    from tidemine.queries import queries
+
+    told = SimpleNamespace(scans=1.0, counted=1.0, itemsets_peak=1, itemsets_allocated=1)
+    monkeypatch.setattr(miner, "mine", lambda baskets, s, mode: told)
+    for name in ("levelwise", "interleaved"):
+        monkeypatch.setattr(miners, name, lambda baskets, s: told)
+    of = {}
+    for r in queries()["comparison"](spark, sf).collect():
+        of.setdefault((r.workload, r.threshold), set()).add(r.miner)
+    assert len(of) == 5 and all(own == {"exact", "block", "segment", "level-wise", "interleaved"} for own in of.values())
