@@ -340,6 +340,29 @@ def test_the_fit_is_that_of_the_pairs():
     assert (model.score(x) >= pairwise_quality.CUT_SCORE).sum() == len(good)  # the cut leaves out as many as are labelled 0
 
 
+def test_all_labelled_documents_are_learned_from(spark, monkeypatch):
+    n = 20_050
+    text = lambda i: f"word{i % 7} " * (1 + i % 13) + ("!! " * (i % 5) if i % 3 else "end.")
+    df = spark.range(n).select(F.col("id").alias("doc_id"), F.udf(text)("id").alias("text"))
+    labels = spark.range(n).select(F.col("id").alias("doc_id"), (F.col("id") % 3 == 0).cast("int").alias("label"))
+    model = pairwise_quality.train(df, labels)
+    x, y = np.array([pairwise_quality.features(text(i)) for i in range(n)]), (np.arange(n) % 3 == 0).astype(int)
+    assert np.allclose(model.center, x.mean(0), rtol=1e-12, atol=1e-15) and np.allclose(model.scale, x.std(0) + 1e-6)
+    raw, bad = model.raw(x), int((y == 0).sum())
+    assert np.isclose(model.cut, np.quantile(raw, [bad / n, (bad + 1) / n]).mean(), atol=1e-9)
+    # In one group the weights are those of all documents at once.
+    monkeypatch.setattr(pairwise_quality, "GROUP_DOCUMENTS", n)
+    assert np.allclose(pairwise_quality.train(df, labels).weights, pairwise_quality.fit(x, y).weights, atol=1e-6)
+
+
+def test_a_group_has_both_labels(spark, monkeypatch):
+    monkeypatch.setattr(pairwise_quality, "GROUP_DOCUMENTS", 5)
+    df = spark.createDataFrame([(i, "one two three. " * (1 + i % 4) if i == 7 else f"#{i} !! | $" * (1 + i % 6)) for i in range(60)], "doc_id bigint, text string")
+    model = pairwise_quality.train(df, df.select("doc_id", (F.col("doc_id") == 7).cast("int").alias("label")))
+    scores = {r.doc_id: r.score for r in pairwise_quality.score(df, model).collect()}
+    assert scores[7] > max(v for k, v in scores.items() if k != 7)
+
+
 def test_features_against_a_plain_count():
     text = "Words here, and words there!! Buy | now\nWords here, and words there!! Buy | now\n#1 @home"
     got = dict(zip(pairwise_quality.FEATURES, pairwise_quality.features(text), strict=True))
